@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, curriculum, packing, repeats
+from . import bpe, curriculum, jaccard, packing, repeats
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -31,10 +31,14 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.token_counts(_read(spark, sf_dir, "documents"), _word_vocab(), 2048)
 
 
+def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.jaccard_classes(_read(spark, sf_dir, "documents"), k=4, num=85, den=100)
+
+
 def op10_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_read(spark, sf_dir, "documents"), _word_vocab(), 2048)
 
 
-QUERIES = {f.__name__: f for f in (op2_suffix_dedup, op6_mix_sources, op8_token_counts, op10_pack)}
+QUERIES = {f.__name__: f for f in (op2_suffix_dedup, op6_mix_sources, op8_token_counts, op9_jaccard_join, op10_pack)}
 
 ORACLE_SQL = {"op6_mix_sources": curriculum.OP6_SQL}
