@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, curriculum, jaccard, packing, repeats
+from . import bpe, curriculum, jaccard, packing, quality, repeats
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -22,6 +22,10 @@ def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeats.repeat_digest(_read(spark, sf_dir, "documents"), 100)
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.quality_report(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
+
+
 def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     plan = curriculum.mix_plan(_read(spark, sf_dir, "documents"))
     return plan.select("doc_id", "size", "source_size", F.round("target", 3).alias("target"), "taken")
@@ -39,6 +43,6 @@ def op10_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_read(spark, sf_dir, "documents"), _word_vocab(), 2048)
 
 
-QUERIES = {f.__name__: f for f in (op2_suffix_dedup, op6_mix_sources, op8_token_counts, op9_jaccard_join, op10_pack)}
+QUERIES = {f.__name__: f for f in (op2_suffix_dedup, op3_quality, op6_mix_sources, op8_token_counts, op9_jaccard_join, op10_pack)}
 
 ORACLE_SQL = {"op6_mix_sources": curriculum.OP6_SQL}

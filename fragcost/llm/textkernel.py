@@ -87,16 +87,18 @@ def _slices(data: np.ndarray, off: np.ndarray):
         lo = hi
 
 
-def word_hashes(column: pa.Array, lower: bool = True) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(column: pa.Array, lower: bool = True, space_table: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words of a column, in order, and the row bounds: words of row i are ``h[b[i]:b[i+1]]``.
 
-    A word is a maximal run of bytes other than 0x20 and 0x09-0x0D; with ``lower``, A-Z count as a-z.
+    A word is a maximal run of bytes other than 0x20 and 0x09-0x0D (or those of ``space_table``, which must hold
+    these); with ``lower``, A-Z count as a-z.
     """
     data, off = buffers(column)
+    table = _SPACE if space_table is None else space_table
     hashes, starts = [], []
     for lo, hi in _slices(data, off):
         part = data[lo:hi]
-        space = _SPACE[part]
+        space = table[part]
         begins = np.empty(len(part), bool)
         begins[0] = True
         begins[1:] = space[:-1]
