@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, curriculum, jaccard, packing, quality, repeats
+from . import bpe, curriculum, jaccard, packing, quality, repeats, vectors
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -18,6 +18,10 @@ def _word_vocab() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_additive_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vectors.nearest(_read(spark, sf_dir, "embeddings"), F.col("vec_id") % 100 == 0)
+
+
 def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeats.repeat_digest(_read(spark, sf_dir, "documents"), 100)
 
@@ -26,6 +30,10 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_report(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
 
 
+def op4_multi_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vectors.near_duplicates(_read(spark, sf_dir, "embeddings"), least=0.95)
+
+
 def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     plan = curriculum.mix_plan(_read(spark, sf_dir, "documents"))
     return plan.select("doc_id", "size", "source_size", F.round("target", 3).alias("target"), "taken")
@@ -43,6 +51,6 @@ def op10_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_read(spark, sf_dir, "documents"), _word_vocab(), 2048)
 
 
-QUERIES = {f.__name__: f for f in (op2_suffix_dedup, op3_quality, op6_mix_sources, op8_token_counts, op9_jaccard_join, op10_pack)}
+QUERIES = {f.__name__: f for f in (op1_additive_search, op2_suffix_dedup, op3_quality, op4_multi_index, op6_mix_sources, op8_token_counts, op9_jaccard_join, op10_pack)}
 
-ORACLE_SQL = {"op6_mix_sources": curriculum.OP6_SQL}
+ORACLE_SQL = {"op4_multi_index": vectors.OP4_SQL, "op6_mix_sources": curriculum.OP6_SQL}
