@@ -11,9 +11,10 @@ from __future__ import annotations
 import heapq
 import json
 import os
+import re
+from array import array
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -22,8 +23,34 @@ CUT = 1 << 20
 KEEP = 400_000
 
 
+#: Letters that normalisation leaves alone: lower-case ASCII and Latin-1.
+_SIMPLE = re.compile("[a-zß-öø-ÿ]+")
+_TAIL = ".,!?;:"
+
+
+def _letters() -> dict[int, str]:
+    """The printable letter of each byte, by the rule of byte-level vocabularies: printable bytes stand for themselves, the others for 256, 257 and so on."""
+    own = [b for b in range(256) if 0x21 <= b <= 0x7E or 0xA1 <= b <= 0xAC or 0xAE <= b]
+    out = {b: chr(b) for b in own}
+    return out | {b: chr(256 + i) for i, b in enumerate(b for b in range(256) if b not in out)}
+
+
+_LETTER = _letters()
+
+
+def _spelled(word: str) -> str:
+    return word if word.isascii() else "".join(map(_LETTER.__getitem__, word.encode()))
+
+
 def _cuts(text: str) -> Iterator[list[str]]:
-    """The pieces between single spaces, in lists of about CUT characters' worth."""
+    """The pieces between single spaces or line ends, in lists of about CUT characters' worth.
+
+    Texts are lowered first, as the vocabulary's normaliser does anyway, unless that could make a special token or
+    meets the one letter that the two lower differently.
+    """
+    if "<|" not in text and "Σ" not in text:
+        text = text.lower()
+    text = text.replace("\n", " ")
     if len(text) <= CUT:
         yield text.split(" ")
         return
@@ -97,12 +124,26 @@ class TokenCounter:
         return total
 
     def _piece(self, piece: str) -> int:
+        body = piece.rstrip(_TAIL)
+        if body and _SIMPLE.fullmatch(body):
+            n = self._words.get(body)
+            if n is None:
+                if len(self._words) > 2 * KEEP:
+                    self._words.clear()
+                n = self._words[body] = self.word(_spelled(body))
+            return n if len(body) == len(piece) else n + self._tail(piece[len(body):])
         for s in self._special:
             if s in piece:
                 parts = piece.split(s)
                 return len(parts) - 1 + sum(map(self._piece, parts))
         return self._plain(piece) if piece else 0
 
+    def _tail(self, tail: str) -> int:
+        n = self._cache.get(tail)
+        if n is None:
+            n = self._cache[tail] = self._plain(tail)
+        return n
+
     def count(self, text: str) -> int:
         total, cache = 0, self._cache
         for pieces in _cuts(text):
@@ -128,24 +169,41 @@ class TokenIds:
         from tokenizers import Tokenizer
 
         self._tool = Tokenizer.from_file(vocab)
+        self._model = self._tool.model
         self._cache: dict[str, bytes] = {"": b""}
+        self._words: dict[str, bytes] = {}
+
+    def _library(self, piece: str) -> bytes:
+        return array("I", self._tool.encode(piece, add_special_tokens=False).ids).tobytes()
+
+    def _piece(self, piece: str) -> bytes:
+        """One piece: a word of simple letters goes straight to the library's model, what may follow it and anything else to the whole library."""
+        body = piece.rstrip(_TAIL)
+        if not body or not _SIMPLE.fullmatch(body):
+            return self._library(piece)
+        got = self._words.get(body)
+        if got is None:
+            if len(self._words) > 2 * KEEP:
+                self._words.clear()
+            got = self._words[body] = array("I", [t.id for t in self._model.tokenize(_spelled(body))]).tobytes()
+        if len(body) == len(piece):
+            return got
+        tail = piece[len(body):]
+        if tail not in self._cache:
+            self._cache[tail] = self._library(tail)
+        return got + self._cache[tail]
 
     def ids(self, text: str) -> bytes:
         out, cache = [], self._cache
         for pieces in _cuts(text):
-            try:
-                out.append(b"".join(map(cache.__getitem__, pieces)))
-                continue
-            except KeyError:
-                pass
             if len(cache) > KEEP:
                 cache.clear()
                 cache[""] = b""
-            new = list({p for p in pieces if p not in cache})
-            got = self._tool.encode_batch_fast(new, add_special_tokens=False)
-            fresh = {p: np.array(e.ids, "<u4").tobytes() for p, e in zip(new, got, strict=True)}
-            cache.update((p, b) for p, b in fresh.items() if len(p) < 64)
-            out.append(b"".join(fresh[p] if p in fresh else cache[p] for p in pieces))
+            long = {}
+            for p in set(pieces):
+                if p not in cache:
+                    (cache if len(p) < 64 else long)[p] = self._piece(p)
+            out.append(b"".join([cache[p] if p in cache else long[p] for p in pieces] if long else map(cache.__getitem__, pieces)))
         return b"".join(out)
 
 
