@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, curriculum, jaccard, packing, quality, repeats, vectors
+from . import bpe, contextmix, curriculum, jaccard, packing, quality, repeats, vectors
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -39,6 +39,10 @@ def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.select("doc_id", "size", "source_size", F.round("target", 3).alias("target"), "taken")
 
 
+def op7_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contextmix.score(_read(spark, sf_dir, "documents"))
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.token_counts(_read(spark, sf_dir, "documents"), _word_vocab(), 2048)
 
@@ -51,6 +55,6 @@ def op10_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_read(spark, sf_dir, "documents"), _word_vocab(), 2048)
 
 
-QUERIES = {f.__name__: f for f in (op1_additive_search, op2_suffix_dedup, op3_quality, op4_multi_index, op6_mix_sources, op8_token_counts, op9_jaccard_join, op10_pack)}
+QUERIES = {f.__name__: f for f in (op1_additive_search, op2_suffix_dedup, op3_quality, op4_multi_index, op6_mix_sources, op7_context_mixing, op8_token_counts, op9_jaccard_join, op10_pack)}
 
 ORACLE_SQL = {"op4_multi_index": vectors.OP4_SQL, "op6_mix_sources": curriculum.OP6_SQL}
