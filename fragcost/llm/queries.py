@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, contextmix, curriculum, jaccard, packing, quality, repeats, vectors
+from . import bpe, contextmix, curriculum, jaccard, packing, quality, repeats, toolcalls, vectors
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -34,6 +34,10 @@ def op4_multi_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vectors.near_duplicates(_read(spark, sf_dir, "embeddings"), least=0.95)
 
 
+def op5_tool_calls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toolcalls.link_calls(_read(spark, sf_dir, "conversations"))
+
+
 def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     plan = curriculum.mix_plan(_read(spark, sf_dir, "documents"))
     return plan.select("doc_id", "size", "source_size", F.round("target", 3).alias("target"), "taken")
@@ -55,6 +59,6 @@ def op10_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_read(spark, sf_dir, "documents"), _word_vocab(), 2048)
 
 
-QUERIES = {f.__name__: f for f in (op1_additive_search, op2_suffix_dedup, op3_quality, op4_multi_index, op6_mix_sources, op7_context_mixing, op8_token_counts, op9_jaccard_join, op10_pack)}
+QUERIES = {f.__name__: f for f in (op1_additive_search, op2_suffix_dedup, op3_quality, op4_multi_index, op5_tool_calls, op6_mix_sources, op7_context_mixing, op8_token_counts, op9_jaccard_join, op10_pack)}
 
 ORACLE_SQL = {"op4_multi_index": vectors.OP4_SQL, "op6_mix_sources": curriculum.OP6_SQL}
