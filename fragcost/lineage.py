@@ -22,3 +22,11 @@ def cut(df: DataFrame) -> DataFrame:
     """Writes ``df`` to the checkpoint folder now and reads it from there: later steps survive lost executors."""
     ensure_checkpoint_dir(df.sparkSession)
     return df.checkpoint()
+
+
+def release(spark: SparkSession) -> None:
+    """Lets Spark's cleaner remove shuffle files and checkpoints that nothing refers to any more, between the rounds of a loop."""
+    import gc
+
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
