@@ -12,14 +12,14 @@ def _large_star(edges: DataFrame) -> DataFrame:
     """Every vertex hands its larger neighbours to the least vertex around it."""
     both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
     least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-    return both.where("b > a").join(least, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    return both.where("b > a").join(least.hint("merge"), "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
     """Every vertex hands its smaller neighbours, and itself, to the least of them."""
     down = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
     least = down.groupBy("a").agg(F.min("b").alias("m"))
-    kept = down.join(least, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    kept = down.join(least.hint("merge"), "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
     return kept.unionByName(least.select("a", F.col("m").alias("b"))).distinct()
 
 
@@ -28,9 +28,10 @@ def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", m
 
     Star contraction needs a number of rounds that is logarithmic in the component size; a hub is never gathered,
     since a vertex passes on only the least neighbour through aggregates and joins. Lineage is cut each round.
+    Joins are by sorting: the many small broadcasts of a loop would fill the driver's memory.
     """
     ends = edges.select(F.col(src).cast("long").alias("a"), F.col(dst).cast("long").alias("b")).where("a is not null and b is not null and a <> b")
-    now = cut(ends.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    now = cut(_small_star(ends))
     mark = None
     for _ in range(max_rounds):
         now = cut(_small_star(_large_star(now)))
