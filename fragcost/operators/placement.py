@@ -159,11 +159,11 @@ def copies_sql(edges: str, placed: str, n: int, home: str | None = None, directe
     return f"""edges AS ({edges}), {f"home AS ({home})," if home else "home AS (SELECT 0 AS vid, 0 AS frag WHERE false),"} placed AS ({placed}),
 half AS (SELECT dst AS vid, frag, 1 AS i, 0 AS o FROM placed UNION ALL SELECT src, frag, 0, 1 FROM placed),
 loc AS (SELECT vid, frag, CAST(sum(i) AS BIGINT) AS li, CAST(sum(o) AS BIGINT) AS lo FROM half GROUP BY vid, frag),
-glob AS (SELECT vid, CAST(sum(i) AS BIGINT) AS gi, CAST(sum(o) AS BIGINT) AS go FROM (SELECT dst AS vid, 1 AS i, 0 AS o FROM edges UNION ALL SELECT src, 0, 1 FROM edges) GROUP BY vid),
-j AS (SELECT l.*, g.gi, g.go, h.frag AS at, l.li + l.lo = g.gi + g.go AS full_ FROM loc l JOIN glob g USING (vid) LEFT JOIN home h USING (vid)),
+wdeg AS (SELECT vid, CAST(sum(i) AS BIGINT) AS gi, CAST(sum(o) AS BIGINT) AS go FROM (SELECT dst AS vid, 1 AS i, 0 AS o FROM edges UNION ALL SELECT src, 0, 1 FROM edges) GROUP BY vid),
+j AS (SELECT l.*, g.gi, g.go, h.frag AS at_, l.li + l.lo = g.gi + g.go AS full_ FROM loc l JOIN wdeg g USING (vid) LEFT JOIN home h USING (vid)),
 s AS (SELECT *, count(*) OVER (PARTITION BY vid) AS k,
-  min(CASE WHEN full_ THEN (CASE WHEN frag = coalesce(at, -1) THEN 0 ELSE 1000000 END) + frag END) OVER (PARTITION BY vid) % 1000000 AS seat,
-  min((CASE WHEN frag = coalesce(at, -1) THEN 0 ELSE 1000000 END) + frag) OVER (PARTITION BY vid) % 1000000 AS least_ FROM j),
+  min(CASE WHEN full_ THEN (CASE WHEN frag = coalesce(at_, -1) THEN 0 ELSE 1000000 END) + frag END) OVER (PARTITION BY vid) % 1000000 AS seat,
+  min((CASE WHEN frag = coalesce(at_, -1) THEN 0 ELSE 1000000 END) + frag) OVER (PARTITION BY vid) % 1000000 AS least_ FROM j),
 copies AS (SELECT vid, frag, CASE WHEN seat IS NULL THEN 'v_cut' WHEN frag = seat THEN 'e_cut' ELSE 'dummy' END AS role, k > 1 AS is_border, frag = least_ AS is_master,
-  d_in_local, d_out_local, d_in, d_out, CAST(k - 1 AS BIGINT) AS r, (SELECT count(*) FROM edges)::DOUBLE / (SELECT count(*) FROM glob) AS avg_deg, CASE WHEN seat IS NULL OR frag <> seat THEN 1 ELSE 0 END AS not_ecut
+  d_in_local, d_out_local, d_in, d_out, CAST(k - 1 AS BIGINT) AS r, (SELECT count(*) FROM edges)::DOUBLE / (SELECT count(*) FROM wdeg) AS avg_deg, CASE WHEN seat IS NULL OR frag <> seat THEN 1 ELSE 0 END AS not_ecut
   FROM (SELECT vid, frag, seat, k, least_, {loc.replace("li + lo AS li, li + lo AS lo, gi + go AS gi, gi + go AS go", "li + lo AS d_in_local, li + lo AS d_out_local, gi + go AS d_in, gi + go AS d_out").replace("li, lo, gi, go", "li AS d_in_local, lo AS d_out_local, gi AS d_in, go AS d_out")} FROM s))"""

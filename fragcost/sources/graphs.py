@@ -1,6 +1,6 @@
 """Graphs over the given tables, and the SQL that makes the same edges.
 
-Vertices of different types get disjoint ids, key * 16 + type code; graphs over one type keep their keys. An undirected edge is
+Vertices of different types get disjoint ids, key * 17 + type code; graphs over one type keep their keys. An undirected edge is
 stored once, with src < dst.
 """
 
@@ -16,6 +16,8 @@ from pyspark.sql.window import Window
 
 from ..lineage import cut
 
+#: Ids of different types are disjoint modulo this; it is odd, so that ids spread over any number of fragments.
+TYPES = 17
 CODES = {"customer": 1, "part": 2, "supplier": 3, "order": 4, "nation": 5, "region": 6, "user": 7, "key": 8, "page": 9, "path": 10, "turn": 11}
 EDGE_SCHEMA = StructType([StructField("src", LongType()), StructField("dst", LongType()), StructField("weight", DoubleType())])
 
@@ -79,11 +81,11 @@ def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def _id(column: str, code: str):
-    return (F.col(column).cast("long") * 16 + CODES[code]).alias("src")
+    return (F.col(column).cast("long") * TYPES + CODES[code]).alias("src")
 
 
 def _two(edges: DataFrame, a: str, ca: str, b: str, cb: str) -> DataFrame:
-    return edges.select((F.col(a).cast("long") * 16 + CODES[ca]).alias("src"), (F.col(b).cast("long") * 16 + CODES[cb]).alias("dst"))
+    return edges.select((F.col(a).cast("long") * TYPES + CODES[ca]).alias("src"), (F.col(b).cast("long") * TYPES + CODES[cb]).alias("dst"))
 
 
 def purchase(spark: SparkSession, d: str) -> PropertyGraph:
@@ -202,7 +204,7 @@ BUILDERS: dict[str, Callable[[SparkSession, str], PropertyGraph]] = {
 
 
 def _sql_two(a: str, ca: str, b: str, cb: str, source: str) -> str:
-    return f"SELECT DISTINCT CAST({a} AS BIGINT) * 16 + {CODES[ca]} AS src, CAST({b} AS BIGINT) * 16 + {CODES[cb]} AS dst FROM {source}"
+    return f"SELECT DISTINCT CAST({a} AS BIGINT) * 17 + {CODES[ca]} AS src, CAST({b} AS BIGINT) * 17 + {CODES[cb]} AS dst FROM {source}"
 
 
 def _sql_together(c: str) -> str:
@@ -224,7 +226,7 @@ EDGE_SQL: dict[str, str] = {
     "copart": _sql_together("l_partkey"),
     "cosupp": _sql_together("l_suppkey"),
     "bigram": f"SELECT DISTINCT a.id AS src, b.id AS dst FROM (SELECT w[i] AS x, w[i + 1] AS y FROM (SELECT w, unnest(range(1, len(w))) AS i FROM (SELECT string_split(text, ' ') AS w FROM documents))) p JOIN ({_WORDS}) a ON a.w = p.x JOIN ({_WORDS}) b ON b.w = p.y WHERE p.x <> p.y",
-    "nav": "SELECT DISTINCT page_id * 16 + 9 AS src, id * 16 + 10 AS dst FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS path FROM pages) l JOIN (SELECT path AS p, row_number() OVER (ORDER BY path COLLATE \"C\") - 1 AS id FROM (SELECT DISTINCT unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS path FROM pages)) x ON x.p = l.path",
+    "nav": "SELECT DISTINCT page_id * 17 + 9 AS src, id * 17 + 10 AS dst FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS path FROM pages) l JOIN (SELECT path AS p, row_number() OVER (ORDER BY path COLLATE \"C\") - 1 AS id FROM (SELECT DISTINCT unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS path FROM pages)) x ON x.p = l.path",
     "knn": "SELECT src, dst FROM (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY sim DESC, dst) AS r FROM (SELECT a.vec_id AS src, b.vec_id AS dst, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 9) AS sim FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id)) WHERE r <= 10",
     "follow": "SELECT DISTINCT src, dst FROM (SELECT user_id AS src, lead(user_id) OVER (PARTITION BY event_type ORDER BY ts, event_id) AS dst FROM events) WHERE src <> dst",
     "userkey": _sql_two("user_id", "user", "json_extract_string(props, '$.k')", "key", "events WHERE json_extract_string(props, '$.k') IS NOT NULL"),
