@@ -469,8 +469,8 @@ def _l1_path(spark, d):
     return spark.createDataFrame([(all(a >= b - 1e-9 for a, b in zip(sizes, sizes[1:], strict=False)),)], "shrinks boolean")
 
 
-_add("learn_overlap", lambda s, d: L.without_overlap(L.collect_comm("pr", [("g", _pur(s, d))]).withColumn("hidden", F.lit(3e-5)), "hidden").agg(F.count("*").alias("n"), F.round(F.sum("t") * 1e5, 4).alias("t")),
-     f"{_PUR} SELECT count(*) AS n, round(sum(2 * r + 1 - 3), 4) AS t FROM copies WHERE is_master AND is_border AND 2 * r + 1 > 3")
+_add("learn_overlap", lambda s, d: L.without_overlap(L.collect_comm("pr", [("g", _pur(s, d))]).withColumn("hidden", F.lit(3e-5)), "hidden").agg(F.count("*").alias("n"), F.round(F.sum("t") * 1e5, 4).cast("double").alias("t")),
+     f"{_PUR} SELECT count(*) AS n, CAST(round(sum(2 * r + 1 - 3), 4) AS DOUBLE) AS t FROM copies WHERE is_master AND is_border AND 2 * r + 1 > 3")
 _add("learn_nonneg", lambda s, d: s.createDataFrame([(min(c for c, _ in L.fit_lasso(_samples(s, d), PolyCost.expand(("d_in_local", "d_in"), 2), 0.0, True).terms) >= 0,)], "nonneg boolean"), "SELECT true AS nonneg")
 
 # --- sources ---------------------------------------------------------------------------------------------------------
