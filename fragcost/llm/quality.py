@@ -191,21 +191,21 @@ def assess(docs: DataFrame, labels: DataFrame, host: str = "source", path: str =
     prior, host_k = strength(["_h"])
     _, path_k = strength(["_h", "_s"])
     hosts = leaf.groupBy("_h").agg(F.sum("n").alias("hn"), F.sum("sp").alias("hsp"))
-    sites = leaf.join(hosts.withColumnRenamed("_h", "_hh"), F.col("_h").eqNullSafe(F.col("_hh"))).select("_h", "_s", "n", "sp", "hn", "hsp")
+    sites = leaf.join(hosts.withColumnRenamed("_h", "_hh"), F.col("_h").eqNullSafe(F.col("_hh"))).select("_h", "_s", *[F.col(c).alias(f"_{c}") for c in ("n", "sp", "hn", "hsp")])
     if leaf.count() <= MOST_SITES:
         sites = F.broadcast(sites)
     full = scored(docs.columns)
     x = 1 / (1 + F.exp(-F.col("_evidence")))
     joined = full.join(sites, F.col(host).cast("string").eqNullSafe(F.col("_h")) & F.col(path).cast("string").eqNullSafe(F.col("_s")))
-    host_post = (F.col("hsp") - x + host_k * prior) / (F.col("hn") - 1 + host_k)
-    path_post = (F.col("sp") - x + path_k * F.col("_host")) / (F.col("n") - 1 + path_k)
+    host_post = (F.col("_hsp") - x + host_k * prior) / (F.col("_hn") - 1 + host_k)
+    path_post = (F.col("_sp") - x + path_k * F.col("_host")) / (F.col("_n") - 1 + path_k)
     shift = _logit(F.col("_path")) - float(np.log(max(prior, 1e-6) / max(1 - prior, 1e-6)))
     return (
         joined.withColumn("_host", host_post)
         .withColumn("_path", path_post)
         .withColumn("_quality", 1 / (1 + F.exp(-(F.col("_evidence") + shift))))
         .withColumn("_keep", F.col("_quality") >= least)
-        .drop("_h", "_s", "n", "sp", "hn", "hsp")
+        .drop("_h", "_s", "_n", "_sp", "_hn", "_hsp")
     )
 
 

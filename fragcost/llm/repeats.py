@@ -303,9 +303,9 @@ def _kept(text: np.ndarray, spans: list[tuple[int, int]]) -> tuple[bytes, int, i
 
 
 def _with_spans(docs: DataFrame, width: int) -> DataFrame:
-    spans = repeated_spans(docs, width).withColumnRenamed("doc_id", "_doc")
+    spans = repeated_spans(docs, width).toDF("_doc", "_spans")
     key = F.coalesce(docs["doc_id"].cast("long"), F.lit(NO_ID))
-    return docs.join(spans, key == spans["_doc"], "left").drop("_doc").withColumnRenamed("spans", "_spans")
+    return docs.join(spans, key == spans["_doc"], "left").drop("_doc")
 
 
 def _pairs(column: pa.Array) -> list[list[tuple[int, int]]]:
