@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..lineage import cut
+from ..lineage import cut, release
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -39,5 +39,6 @@ def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", m
         if mark == (seen.n, seen.h):
             break
         mark = seen.n, seen.h
+        release(edges.sparkSession)
     roots = now.select(F.col("b").alias("vid")).distinct().select("vid", F.col("vid").alias("component"))
     return now.select(F.col("a").alias("vid"), F.col("b").alias("component")).unionByName(roots)
