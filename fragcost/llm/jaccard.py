@@ -13,6 +13,8 @@ group of near copies costs a few comparisons a member, and no link between diffe
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -20,113 +22,140 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..algos.components import connected_components
-from ..lineage import cut
+from ..lineage import arrow_rows, cut, release
 from .keyfilter import key_bits, likely
-from .textkernel import mix, shingle_sets
+from .textkernel import mix, shingle_sets, small
 
 NO_ID = (1 << 63) - 1
 BINS = 256
 CHUNK = 1 << 14
+FREQUENT = 7  # log2 of the documents beyond the sketch's noise from which a token is indexed in combinations
 
 
 def _sketch(texts: DataFrame, k: int, bits: int) -> np.ndarray:
-    """Two rows of 2**bits counters over all shingles of all documents (the lesser one bounds a count from above)."""
+    """2**bits counters, up to 65535, over all shingles of all documents: each bounds the counts of its tokens from above."""
     width = 1 << bits
 
     def rows(table: np.ndarray, salt: int):
         used = [i for i in range(len(table) // CHUNK) if table[i * CHUNK: (i + 1) * CHUNK].any()]
-        return pa.RecordBatch.from_arrays(
-            [pa.array(used, pa.int32()), pa.array([salt] * len(used), pa.int32()), pa.array([table[i * CHUNK: (i + 1) * CHUNK].tobytes() for i in used], pa.binary())], ["chunk", "salt", "counts"]
-        )
+        packed = [zlib.compress(np.minimum(table[i * CHUNK: (i + 1) * CHUNK], 65535).astype(np.uint16).tobytes(), 1) for i in used]
+        return pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([salt] * len(used), pa.int32()), pa.array(packed, pa.binary())], ["chunk", "salt", "counts"])
 
     def count(batches):
-        import os
+        from pyspark import TaskContext
 
-        table, seen = np.zeros(2 * width, np.int64), False
-        for batch in batches:
+        table = np.zeros(width, np.int32)
+        for batch in small(batches):
             s, _ = shingle_sets(batch.column(0), k)
-            table[:width] += np.bincount((s & np.uint64(width - 1)).view(np.int64), minlength=width)
-            table[width:] += np.bincount(((s >> np.uint64(32)) & np.uint64(width - 1)).view(np.int64), minlength=width)
-            seen = True
-        if seen:
-            yield rows(table.astype(np.int32), int.from_bytes(os.urandom(2), "little") % 64)
-
-    def total(kind):
-        def run(batches):
-            table = np.zeros(2 * width, np.int64)
-            for batch in batches:
-                for c, x in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                    table[c * CHUNK: (c + 1) * CHUNK] += np.frombuffer(x, kind)
-            yield rows(table, 0)
-
-        return run
+            slots, n = np.unique(s & np.uint64(width - 1), return_counts=True)
+            table[slots.view(np.int64)] += n.astype(np.int32)
+        yield rows(table, TaskContext.get().partitionId() % 64)
+
+    def total(batches):
+        sums: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for c, x in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                got = np.frombuffer(zlib.decompress(x), np.uint16)
+                sums[c] = sums[c] + got if c in sums else got.astype(np.int64)
+        for c, x in sums.items():
+            packed = zlib.compress(np.minimum(x, 65535).astype(np.uint16).tobytes(), 1)
+            yield pa.RecordBatch.from_arrays([pa.array([c], pa.int32()), pa.array([0], pa.int32()), pa.array([packed], pa.binary())], ["chunk", "salt", "counts"])
 
     schema = "chunk int, salt int, counts binary"
-    merged = texts.mapInArrow(count, schema).repartition("chunk", "salt").mapInArrow(total(np.int32), schema).repartition("chunk").mapInArrow(total(np.int64), schema)
-    out = np.zeros(2 * width, np.int64)
+    merged = texts.mapInArrow(count, schema).repartition("chunk", "salt").mapInArrow(total, schema).repartition("chunk").mapInArrow(total, schema)
+    out = np.zeros(width, np.uint16)
     for r in merged.collect():
-        out[r.chunk * CHUNK: (r.chunk + 1) * CHUNK] += np.frombuffer(bytes(r.counts), np.int64)
+        out[r.chunk * CHUNK: (r.chunk + 1) * CHUNK] = np.frombuffer(zlib.decompress(bytes(r.counts)), np.uint16)
     return out
 
 
-def _signatures(docs: DataFrame, k: int, num: int, den: int, bits: int) -> DataFrame:
+def _signatures(docs: DataFrame, k: int, num: int, den: int, bits: int | None) -> DataFrame:
     """doc_id, doc, n, two fingerprints of the set, and the index keys of every row."""
+    if bits is None:  # so that about 32 shingles share a counter at any size, up to a table of 2**24
+        words = (docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0) / 6
+        bits = int(np.clip(round(np.log2(max(words, 1) / 32)), 14, 24))
     table = _sketch(docs.select("text"), k, bits)
     width = 1 << bits
-    even = table[:width].sum() / width
-    common = even + 8 * even**0.5 + 64
-    shared = docs.sparkSession.sparkContext.broadcast(np.minimum(table, (1 << 31) - 1).astype(np.int32))
+    even = table.sum(dtype=np.int64) / width
+    noise = even + 4 * even**0.5
+    shared = docs.sparkSession.sparkContext.broadcast(table)
 
-    def keys(s: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    def keys(s: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Index keys of a set, and the place in the global order of each key's first token."""
         n = len(s)
         need = -(-num * n // den)
         p = min(n, n - need + 1)
-        est = np.minimum(counts[(s & np.uint64(width - 1)).view(np.int64)], counts[width + ((s >> np.uint64(32)) & np.uint64(width - 1)).view(np.int64)])
-        frequent = est > common
-        if not frequent.any():
-            return s[:p]
-        order = np.lexsort((s, np.where(frequent, np.log2(np.maximum(est - even, 1)).astype(np.int64) + 1, 0)))
-        s, frequent = s[order], frequent[order]
-        rare = s[:p][~frequent[:p]]
-        often = s[: p + 1][frequent[: p + 1]]
+        est = counts[(s & np.uint64(width - 1)).view(np.int64)]
+        rank = np.log2(np.maximum(est - noise, 1.0)).astype(np.int64)
+        order = np.lexsort((s, rank)) if rank.any() else np.arange(n)
+        s, frequent = s[order], rank[order] >= FREQUENT
+        rare = np.flatnonzero(~frequent[:p])
+        often = np.flatnonzero(frequent[: p + 1])
         i, j = np.triu_indices(len(often), 1)
-        pairs = mix(often[i] * np.uint64(0xA0761D6478BD642F) + often[j])
-        return np.concatenate([rare, pairs, often[: p - len(rare)] if need < 2 else often[:0]])
+        pairs = mix(s[often[i]] * np.uint64(0xA0761D6478BD642F) + s[often[j]])
+        alone = often[often < p] if need < 2 else often[:0]
+        return np.concatenate([s[rare], pairs, s[alone]]), np.concatenate([rare, often[i], alone]).astype(np.int32)
 
     def sign(batches):
         counts = shared.value
-        for batch in batches:
+        for batch in small(batches):
             s, b = shingle_sets(batch.column("text"), k)
             one, two, got = np.zeros(len(b) - 1, np.uint64), np.zeros(len(b) - 1, np.uint64), []
+            places = []
             for i in range(len(b) - 1):
                 part = s[b[i]: b[i + 1]]
-                got.append(keys(part, counts) if len(part) else part)
+                found, place = keys(part, counts) if len(part) else (part, np.zeros(0, np.int32))
+                got.append(found)
+                places.append(place)
                 one[i], two[i] = part.sum(dtype=np.uint64), np.bitwise_xor.reduce(mix(part)) if len(part) else 0
             at = np.concatenate([[0], np.cumsum([len(x) for x in got])]).astype(np.int32)
             flat = np.concatenate(got).view(np.int64) if got else np.zeros(0, np.int64)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("doc"), pa.array(np.diff(b)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))],
-                ["doc_id", "doc", "n", "one", "two", "keys"],
+                [batch.column("doc_id"), batch.column("doc"), pa.array(np.diff(b)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.ListArray.from_arrays(pa.array(at), pa.array(flat)), pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(places) if places else np.zeros(0, np.int32)))],
+                ["doc_id", "doc", "n", "one", "two", "keys", "places"],
             )
 
-    return docs.mapInArrow(sign, "doc_id long, doc long, n long, one long, two long, keys array<long>")
+    return docs.mapInArrow(sign, "doc_id long, doc long, n long, one long, two long, keys array<long>, places array<int>")
+
 
+def _wanted(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """doc and text of the wanted documents; most others are left out before the shuffle."""
+    return likely(docs.select("doc", "text"), "doc", key_bits(wanted, "doc")).join(wanted.hint("merge"), "doc").select("doc", "text")
 
-def _sets(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
-    """doc, n, bins (counts of hashed shingles, 16 bits each) and items of the wanted documents."""
+
+def _bins(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
+    """doc, n and bins (counts of hashed shingles, 16 bits each)."""
 
     def run(batches):
-        for batch in batches:
+        for batch in small(batches):
             s, b = shingle_sets(batch.column("text"), k)
             bins = []
             for i in range(len(b) - 1):
                 c = np.bincount((s[b[i]: b[i + 1]] >> np.uint64(40)).view(np.int64) % BINS, minlength=BINS)
                 bins.append((c if c.max() < 65535 else np.full(BINS, 65535)).astype("<u2").tobytes())
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc"), pa.array(np.diff(b)), pa.array(bins, pa.binary()), pa.ListArray.from_arrays(pa.array(b.astype(np.int32)), pa.array(s.view(np.int64)))], ["doc", "n", "bins", "items"]
-            )
+            yield pa.RecordBatch.from_arrays([batch.column("doc"), pa.array(np.diff(b)), pa.array(bins, pa.binary())], ["doc", "n", "bins"])
+
+    return _wanted(docs, wanted).mapInArrow(run, "doc long, n long, bins binary")
 
-    return likely(docs.select("doc", "text"), "doc", key_bits(wanted, "doc")).join(wanted, "doc").select("doc", "text").mapInArrow(run, "doc long, n long, bins binary, items array<long>")
+
+def _items(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
+    """doc, n and items (the set itself)."""
+
+    def run(batches):
+        for batch in small(batches):
+            s, b = shingle_sets(batch.column("text"), k)
+            yield pa.RecordBatch.from_arrays([batch.column("doc"), pa.array(np.diff(b)), pa.ListArray.from_arrays(pa.array(b.astype(np.int32)), pa.array(s.view(np.int64)))], ["doc", "n", "items"])
+
+    return _wanted(docs, wanted).mapInArrow(run, "doc long, n long, items array<long>")
+
+
+def _sides(sets: DataFrame, what: str) -> tuple[DataFrame, DataFrame]:
+    """One column of the sets for the first and for the second of each pair."""
+    return tuple(sets.select(F.col("doc").alias(c), F.col("n").alias(f"n_{c}"), F.col(what).alias(f"{what}_{c}")) for c in ("a", "b"))
+
+
+def _ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.explode(F.array("a", "b")).alias("doc")).distinct()
 
 
 def _may_link(num: int, den: int):
@@ -145,7 +174,7 @@ def _may_link(num: int, den: int):
     return run
 
 
-def jaccard_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, sketch_bits: int = 19) -> DataFrame:
+def jaccard_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, sketch_bits: int | None = None) -> DataFrame:
     """Classes of documents linked by shingle sets of Jaccard similarity >= num / den, directly or in steps.
 
     Returns doc_id, n_shingles (set size) and component_id (least doc_id that can be reached, itself included), a row for each
@@ -154,45 +183,63 @@ def jaccard_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100,
     unless a smaller one is reached. Rows that share a doc_id count as one document with several
     sets, each of which links. An empty table gives an empty result. Other columns are not read.
     """
+    with arrow_rows(docs.sparkSession, 1000):
+        return _classes(docs, k, num, den, sketch_bits)
+
+
+def _classes(docs: DataFrame, k: int, num: int, den: int, sketch_bits: int | None) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc"), "text")
     signed = cut(_signatures(texts, k, num, den, sketch_bits))
     same = ["one", "two", "n"]
     reps = signed.where("n > 0").groupBy(*same).agg(F.min("doc").alias("rep"))
-    placed = signed.drop("keys").join(reps, same, "left").select("doc_id", "doc", "n", F.coalesce("rep", "doc").alias("rep"))
-    index = signed.where("n > 0").join(reps, same).where("doc = rep").select("doc", "n", F.explode("keys").alias("key"))
-    several = index.groupBy("key").agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).where("lo <> hi").select("key")
-    groups = cut(index.join(several, "key").distinct())
-    sets = cut(_sets(texts, groups.select("doc").distinct(), k))
-    rank = F.row_number().over(Window.partitionBy("key").orderBy(F.xxhash64("doc"), "doc"))
-    classes: DataFrame | None = None
+    placed = signed.drop("keys", "places").join(reps, same, "left").select("doc_id", "doc", "n", F.coalesce("rep", "doc").alias("rep"))
+    index = signed.where("n > 0").join(reps, same).where("doc = rep").select("doc", F.col("n").cast("int").alias("n"), F.explode(F.arrays_zip("keys", "places")).alias("k")).select("doc", "n", F.col("k.keys").alias("key"), F.col("k.places").alias("place"))
+    of_key = Window.partitionBy("key")
+    several = index.withColumn("least", F.min("doc").over(of_key)).withColumn("most", F.max("doc").over(of_key)).where("least <> most")
+    groups = cut(several.groupBy("key", "doc", "n").agg(F.min("place").alias("place")))
+    release(docs.sparkSession)
+    bins = cut(_bins(texts, groups.select("doc").distinct(), k))
+    order = lambda c: F.struct(F.xxhash64(c).alias("h"), F.col(c).alias("doc"))
+    rank = F.row_number().over(Window.partitionBy("key").orderBy(order("doc")))
+    labels: DataFrame | None = None  # a member of the class of each linked document; enough to skip pairs, not yet the least of the class
+    found: list[DataFrame] = []
     lo, hi = 0, 1
     while True:
         members = groups.withColumn("class", F.col("doc"))
-        if classes is not None:
-            members = groups.join(classes.select(F.col("vid").alias("doc"), "component"), "doc", "left").select("key", "doc", "n", F.coalesce("component", "doc").alias("class"))
+        if labels is not None:
+            members = groups.join(labels.hint("merge"), "doc", "left").select("key", "doc", "n", "place", F.coalesce("label", "doc").alias("class"))
         live = members.groupBy("key").agg(F.min("class").alias("a"), F.max("class").alias("b"), F.count("*").alias("m")).where((F.col("a") != F.col("b")) & (F.col("m") > max(lo, 1))).select("key")
-        members = cut(members.join(live, "key"))
+        members = cut(members.join(live.hint("merge"), "key"))
         if members.isEmpty():
             break
-        hubs = members.withColumn("rank", rank).where(F.col("rank") <= hi).where(F.col("rank") > lo).select("key", F.col("doc").alias("hub"), F.col("n").alias("hub_n"), F.col("class").alias("hub_class"))
-        fits = (F.col("class") != F.col("hub_class")) & (den * F.least("n", "hub_n") >= num * F.greatest("n", "hub_n"))
-        pairs = members.join(hubs, "key").where(fits).select(F.least("doc", "hub").alias("a"), F.greatest("doc", "hub").alias("b")).distinct()
-        left, right = (sets.select(F.col("doc").alias(c), F.col("n").alias(f"n_{c}"), F.col("bins").alias(f"bins_{c}")) for c in ("a", "b"))
-        near = cut(pairs.join(left, "a").join(right, "b").select("a", "b", "n_a", "bins_a", "n_b", "bins_b").mapInArrow(_may_link(num, den), "a long, b long").distinct())
-        left, right = (sets.select(F.col("doc").alias(c), F.col("n").alias(f"n_{c}"), F.col("items").alias(f"items_{c}")) for c in ("a", "b"))
+        hubs = members.withColumn("rank", rank).where(F.col("rank") <= hi).where(F.col("rank") > lo).select("key", F.col("doc").alias("hub"), F.col("n").alias("hub_n"), F.col("place").alias("hub_place"), F.col("class").alias("hub_class"))
+        # at the first token that two sets share, what is left of the shorter rest bounds their intersection
+        room = F.least(F.col("n") - F.col("place"), F.col("hub_n") - F.col("hub_place"))
+        fits = (F.col("class") != F.col("hub_class")) & (den * F.least("n", "hub_n") >= num * F.greatest("n", "hub_n")) & ((den + num) * room >= num * (F.col("n") + F.col("hub_n")))
+        pairs = members.join(hubs.hint("merge"), "key").where(fits).select(F.least("doc", "hub").alias("a"), F.greatest("doc", "hub").alias("b")).distinct()
+        left, right = _sides(bins, "bins")
+        near = cut(pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").select("a", "b", "n_a", "bins_a", "n_b", "bins_b").mapInArrow(_may_link(num, den), "a long, b long").distinct())
+        release(groups.sparkSession)
+        left, right = _sides(cut(_items(texts, _ends(near), k)), "items")
         both = F.size(F.array_intersect("items_a", "items_b"))
-        links = near.join(left, "a").join(right, "b").where((den + num) * both >= num * (F.col("n_a") + F.col("n_b"))).select("a", "b")
-        if classes is None:
-            classes = cut(connected_components(links, "a", "b"))
-        else:
-            of = classes.select(F.col("vid"), "component")
-            named = links.join(of.toDF("a", "ca"), "a", "left").join(of.toDF("b", "cb"), "b", "left").select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b"))
-            moved = cut(connected_components(named, "a", "b"))
-            old = of.join(moved.toDF("component", "to"), "component", "left").select("vid", F.coalesce("to", "component").alias("component"))
-            classes = cut(old.unionByName(moved.select("vid", "component")).groupBy("vid").agg(F.min("component").alias("component")))
-        lo, hi = hi, 4 * hi
-    if classes is None:
-        classes = groups.sparkSession.createDataFrame([], "vid long, component long")
+        links = cut(near.join(left.hint("merge"), "a").join(right.hint("merge"), "b").where((den + num) * both >= num * (F.col("n_a") + F.col("n_b"))).select("a", "b"))
+        found.append(links)
+        of = lambda c: labels.select(F.col("doc").alias(c), F.col("label").alias(f"l_{c}")).hint("merge")
+        ends = links.withColumns({"l_a": F.col("a"), "l_b": F.col("b")}) if labels is None else links.join(of("a"), "a", "left").join(of("b"), "b", "left").select("a", "b", F.coalesce("l_a", "a").alias("l_a"), F.coalesce("l_b", "b").alias("l_b"))
+        least = F.least(order("l_a"), order("l_b").cast("struct<h:bigint,doc:bigint>"))
+        told = ends.select(F.explode(F.array("a", "b", "l_a", "l_b")).alias("doc"), least.alias("least"))
+        if labels is not None:
+            told = told.unionByName(labels.select("doc", order("label").alias("least")))
+        new = told.groupBy("doc").agg(F.min("least")["doc"].alias("label"))
+        labels = cut(new.join(new.toDF("label", "next").hint("merge"), "label", "left").select("doc", F.coalesce("next", "label").alias("label")))
+        lo, hi = hi, 8 * hi
+        release(groups.sparkSession)
+    links = groups.sparkSession.createDataFrame([], "a long, b long")
+    for f in found:
+        links = links.unionByName(f)
+    release(docs.sparkSession)
+    classes = connected_components(links, "a", "b")
+    release(docs.sparkSession)
     out = placed.join(classes.toDF("rep", "component"), "rep", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
     return out.withColumn("component_id", F.when(F.col("component_id") != NO_ID, F.col("component_id")))
 

@@ -7,37 +7,26 @@ never depend on it.
 from __future__ import annotations
 
 import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
-def key_bits(keys: DataFrame, key: str, bits: int = 22) -> np.ndarray:
-    """2**bits flags, packed, of the hashed values of one column."""
-    slot = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(1 << bits))
-    rows = keys.select(slot.alias("slot")).groupBy(F.bitmap_bucket_number("slot").alias("page")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("slot")).alias("flags")).collect()
-    out = np.zeros((1 << bits) // 8 + 8192, np.uint8)
-    for r in rows:  # page p has the positions 32768 * (p - 1) + 1 to 32768 * p, the first at bit 0
-        lo = (r.page - 1) * 4096
-        if lo >= 0:
-            out[lo: lo + 4096] |= np.frombuffer(bytes(r.flags), np.uint8)
-        else:
-            out[-4096:] |= np.frombuffer(bytes(r.flags), np.uint8)
-    return out
+def _slot(key: str, bits: int):
+    return F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(1 << bits))
 
 
-def likely(df: DataFrame, key: str, flags: np.ndarray, bits: int = 22) -> DataFrame:
-    """Rows of ``df`` whose key may be among the filter's."""
-    slot = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(1 << bits))
-    work = df.withColumn("_page", F.bitmap_bucket_number(slot).cast("long")).withColumn("_bit", F.bitmap_bit_position(slot).cast("long"))
+def key_bits(keys: DataFrame, *columns: str, bits: int = 22) -> DataFrame:
+    """2**bits flags of the hashed values of some columns, as 2**bits / 32768 rows at most: page, words (512 64-bit words)."""
+    slots = keys.select(F.explode(F.array(*[_slot(c, bits) for c in columns])).alias("slot"))
+    rows = slots.groupBy(F.bitmap_bucket_number("slot").alias("page")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("slot")).alias("flags")).collect()
+    pages = [(int(r.page), np.frombuffer(bytes(r.flags), np.int64).tolist()) for r in rows]
+    return keys.sparkSession.createDataFrame(pages, "page long, words array<long>")
 
-    names = df.columns
 
-    def keep(batches):
-        for batch in batches:
-            page, bit = batch.column(batch.num_columns - 2).to_numpy(), batch.column(batch.num_columns - 1).to_numpy()
-            at = np.where(page > 0, (page - 1) * 4096, len(flags) - 4096) + bit // 8
-            ok = (flags[at] >> (bit % 8).astype(np.uint8)) & 1
-            yield batch.filter(pa.array(ok.astype(bool))).select(names)
-
-    return work.mapInArrow(keep, df.schema)
+def likely(df: DataFrame, key: str, flags: DataFrame, bits: int = 22) -> DataFrame:
+    """Rows of ``df`` whose key may be among the filter's: a join with the broadcast pages, whose size ``bits`` bounds."""
+    slot = _slot(key, bits)
+    at = F.bitmap_bit_position(slot)
+    paged = df.withColumn("_page", F.bitmap_bucket_number(slot).cast("long")).withColumn("_bit", at.cast("int"))
+    hit = F.getbit(F.element_at("words", F.shiftright("_bit", 6) + 1), F.col("_bit").bitwiseAND(F.lit(63))) == 1
+    return paged.join(F.broadcast(flags), paged["_page"] == flags["page"]).where(hit).select(*df.columns)

@@ -6,6 +6,8 @@ about ``SLICE`` bytes, so that memory stays bounded however long a text or a bat
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 
@@ -64,6 +66,23 @@ def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return d[o[0]: o[-1]], o - o[0]
 
 
+def small(batches, rows: int = 1024):
+    """Batches of at most so many rows: what a kernel builds from one stays small. At the end, freed memory goes back to the
+    system, since the worker lives on beside the next stage."""
+    for batch in batches:
+        for lo in range(0, batch.num_rows, rows):
+            yield batch.slice(lo, rows)
+    trim()
+
+
+def trim() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def _slices(data: np.ndarray, off: np.ndarray):
     """Cuts (lo, hi) of about SLICE bytes that never cut a word."""
     lo, n = 0, len(data)
