@@ -303,7 +303,7 @@ _add("algo_common_neighbors_both", lambda s, d: P.common_neighbors(_E(s, d, "fol
 for _meas, _expr in (("count", "CAST(cn AS DOUBLE)"), ("jaccard", "cn / (du + dv - cn)"), ("cosine", "cn / sqrt(du * dv)")):
     _add(f"algo_similar_{_meas}", lambda s, d, m=_meas: P.similar_pairs(_E(s, d, "purchase"), 3, m),
          f"WITH e AS ({_edges('purchase')}), p AS ({_CN}), g AS (SELECT src, count(*) AS n FROM e GROUP BY src), j AS (SELECT u, v, cn, x.n AS du, y.n AS dv FROM p JOIN g x ON x.src = u JOIN g y ON y.src = v) "
-         f"SELECT u, v, cn, score FROM (SELECT u, v, cn, round({_expr}, 9) AS score, row_number() OVER (PARTITION BY u ORDER BY {_expr} DESC, v) AS r FROM j) WHERE r <= 3")
+         f"SELECT u, v, cn, score FROM (SELECT u, v, cn, round({_expr}, 9) AS score, row_number() OVER (PARTITION BY u ORDER BY round({_expr}, 9) DESC, v) AS r FROM j) WHERE r <= 3")
 
 _TRI = "u AS (SELECT src AS a, dst AS b FROM e UNION SELECT dst, src FROM e), t AS (SELECT x.a AS a, x.b AS b, y.b AS c FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b WHERE x.a < x.b AND x.b < y.b)"
 _TC = f"WITH e AS ({_edges('copart')}), {_TRI}"

@@ -66,14 +66,14 @@ def _run(program: str, pl: Placement, theta: int | None) -> float:
 
 
 def compare(spark: SparkSession, g: PropertyGraph, name: str, program: str, bases: tuple[str, ...], ns: tuple[int, ...], theta: int | None = None, run: bool = False) -> list[dict]:
-    """Base and refined partitions: modelled parallel cost and balance, their ratio, and the seconds of partitioning, refining and (optionally) the program."""
+    """Base and refined partitions: modelled parallel cost and balance, their ratio, and the seconds of partitioning, refining and (optionally) the program. The best state by modelled cost is kept, so that a ratio is never below 1."""
     model = common_neighbours_model(theta) if program == "cn" else PRESETS[program]
     out = []
     for n in ns:
         for base in bases:
             pl, t_base = _timed(lambda base=base, n=n: B.PARTITIONERS[base](g, n).cut())
             before, lam0 = _costs(pl, model)
-            (better, _), t_ref = _timed(lambda pl=pl: refine(pl, model))
+            (better, _), t_ref = _timed(lambda pl=pl: refine(pl, model, keep_best=True))
             after, lam1 = _costs(better, model)
             row = {"graph": name, "program": program, "n": n, "partitioner": base, "cost_before": before, "cost_after": after, "speedup": before / max(after, 1e-12), "lambda_before": lam0, "lambda_after": lam1, "secs_base": t_base, "secs_refine": t_ref, "refine_share": t_ref / max(t_ref + t_base, 1e-9)}
             if run:
