@@ -43,7 +43,8 @@ class Placement:
 
     def cut(self) -> Placement:
         """The same placement with its rows, and once they are asked for its copies, written out, so that later steps don't derive them again."""
-        out = Placement(self.graph, cut(self.placed), self.n, None if self.home is None else cut(self.home), None if self.masters is None else cut(self.masters))
+        out = Placement(self.graph, self.placed, self.n, None if self.home is None else cut(self.home), None if self.masters is None else cut(self.masters))
+        out.placed = cut(self.placed)  # distinct already
         out.kept = True
         return out
 
