@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..lineage import cut
-from .textkernel import buffers, word_hashes
+from .textkernel import buffers, small, word_hashes
 
 BITS = 18
 MOST_SITES = 50_000
@@ -38,8 +38,8 @@ def _shares(data: np.ndarray, off: np.ndarray, words: np.ndarray) -> np.ndarray:
     for i, c in enumerate(_CLASSES):
         table[list(c)] = i
     doc = np.arange(n)
-    for lo in range(0, len(data), 1 << 20):
-        part = table[data[lo: lo + (1 << 20)]]
+    for lo in range(0, len(data), 1 << 18):
+        part = table[data[lo: lo + (1 << 18)]]
         first = np.searchsorted(off, lo, "right") - 1
         owner = np.searchsorted(off, np.arange(lo, lo + len(part)), "right") - 1
         got = np.bincount((owner - first) * (len(_CLASSES) + 1) + part)
@@ -126,7 +126,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = 6000) -> tuple[Head, H
     chosen = docs.select("doc_id", "text").join(F.broadcast(few) if total else few, docs["doc_id"].cast("long") == F.col("_id")).where("text is not null").select("text", "q", "t")
 
     def take(batches):
-        for batch in batches:
+        for batch in small(batches):
             s, b, x = features(batch.column("text"))
             yield pa.RecordBatch.from_arrays(
                 [pa.array([s[b[i]: b[i + 1]].astype("<i4").tobytes() for i in range(len(b) - 1)], pa.binary()), pa.array([r.astype("<f8").tobytes() for r in x], pa.binary()), *[batch.column(i).cast(pa.int32()) for i in (1, 2)]],
@@ -161,7 +161,7 @@ def assess(docs: DataFrame, labels: DataFrame, host: str = "source", path: str =
 
     def score(batches):
         a, b = shared.value
-        for batch in batches:
+        for batch in small(batches):
             f = features(batch.column("_text"))
             one, two = (1 / (1 + np.exp(-np.clip(h.log_odds(*f), -30, 30))) for h in (a, b))
             p = np.clip(one * two, 1e-9, 1 - 1e-9)

@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from ..lineage import cut
 from .keyfilter import key_bits, likely
-from .textkernel import SLICE, buffers, mix, powers
+from .textkernel import SLICE, buffers, mix, powers, small
 
 GRAM = 32
 FLUSH = 1_500_000
@@ -319,7 +319,7 @@ def repeat_digest(docs: DataFrame, width: int = 100) -> DataFrame:
     """
 
     def digest(batches):
-        for batch in batches:
+        for batch in small(batches):
             data, off = buffers(batch.column("text"))
             rows: tuple[list, ...] = [], [], [], []
             for i, spans in enumerate(_pairs(batch.column("_spans"))):
@@ -341,7 +341,7 @@ def remove_repeats(docs: DataFrame, width: int = 100) -> DataFrame:
     fields, names = docs.schema, docs.columns
 
     def strip(batches):
-        for batch in batches:
+        for batch in small(batches):
             data, off = buffers(batch.column(at))
             texts = []
             for i, (spans, whole) in enumerate(zip(_pairs(batch.column(batch.num_columns - 1)), batch.column(at), strict=True)):
