@@ -39,8 +39,9 @@ def op5_tool_calls(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    plan = curriculum.mix_plan(_read(spark, sf_dir, "documents"))
-    return plan.select("doc_id", "size", "source_size", F.round("target", 3).alias("target"), "taken")
+    """The plan of the mix in training order. The SQL gives the columns before ``positions``; those come from the schedules alone."""
+    plan = curriculum.in_order(curriculum.mix_plan(_read(spark, sf_dir, "documents")))
+    return plan.select("doc_id", "size", "source_size", F.round("target", 3).alias("target"), "taken", "positions")
 
 
 def op7_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
