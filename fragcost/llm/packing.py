@@ -114,30 +114,40 @@ def swap_search(packed: Counter[Pattern], size: int) -> Counter[Pattern]:
     """Local search between underfull patterns, from the fullest down, emptying the emptiest first.
 
     Every step moves fill from an emptier to a fuller pattern, so the sum of squared fills rises and the search
-    ends. It stops early once the count reaches the least possible, ceil(total / size). Patterns whose
-    best exchange was sought in vain are not paired again.
+    ends: once the count reaches the least possible, ceil(total / size), or once no pair of open patterns has an exchange.
+    A pattern that found no exchange with any other is paired again only with patterns that came after.
     """
     done = Counter({p: n for p, n in packed.items() if sum(p) == size})
     open_ = Counter({p: n for p, n in packed.items() if sum(p) < size})
     total = sum(sum(p) * n for p, n in packed.items())
     need = -(-total // size)
-    vain: set[tuple[Pattern, Pattern]] = set()
-    while len(open_) > 0 and sum(done.values()) + sum(open_.values()) > need:
-        order = sorted(open_, key=lambda p: (sum(p), p))
+    used = sum(packed.values())
+    order = sorted((sum(p), p) for p in open_)
+    came = {p: i for i, (_, p) in enumerate(order)}  # when a pattern, or its second sequence, came
+    tried: dict[Pattern, int] = {}  # every pair with a pattern that came before is in vain
+    clock = len(came)
+    recent: list[tuple[int, int, Pattern]] = [(came[p], fill, p) for fill, p in order]
+    while used > need:
         step = None
-        for giver in order[:64]:
-            for taker in reversed(order):
-                if sum(taker) < sum(giver) or (taker == giver and open_[giver] < 2):
-                    break
-                if (taker, giver) in vain:
+        for low, giver in order:
+            since = tried.get(giver, 0)
+            if since == clock:
+                continue
+            if since:
+                fresh = recent[bisect.bisect_left(recent, (since,)):]
+                takers = sorted({(fill, p) for at, fill, p in fresh if fill >= low and came.get(p) == at}, reverse=True)
+            else:
+                takers = order[bisect.bisect_left(order, (low,)):][::-1]
+            for high, taker in takers:
+                if taker == giver and open_[giver] < 2:
                     continue
-                step = _swap(taker, giver, size - sum(taker))
-                if step and sum(taker) + step[0] > sum(giver):
+                step = _swap(taker, giver, size - high)
+                if step and high + step[0] > low:
                     break
                 step = None
-                vain.add((taker, giver))
             if step:
                 break
+            tried[giver] = clock
         if not step:
             break
         _, out, back = step
@@ -146,10 +156,22 @@ def swap_search(packed: Counter[Pattern], size: int) -> Counter[Pattern]:
             open_[p] -= n
         for p in {giver, taker}:
             if not open_[p]:
-                del open_[p]
+                del open_[p], came[p]
+                tried.pop(p, None)
+                order.pop(bisect.bisect_left(order, (sum(p), p)))
         for p in (_change(taker, out, back), _change(giver, back, out)):
-            if p:
-                (done if sum(p) == size else open_)[p] += n
+            if not p:
+                used -= n
+            elif sum(p) == size:
+                done[p] += n
+            else:
+                if p not in open_:
+                    bisect.insort(order, (sum(p), p))
+                if open_[p] < 2:  # new, or from now on a partner of its own
+                    came[p] = clock
+                    recent.append((clock, sum(p), p))
+                    clock += 1
+                open_[p] += n
     return done + open_
 
 

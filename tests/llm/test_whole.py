@@ -1,12 +1,13 @@
 """What an operator must do on every input: no result columns left out, no candidates left untried, no rows taken for one another."""
 
+import random
 from collections import Counter
 
 import pytest
 
 pytest.importorskip("fragcost.llm.queries")
 
-from fragcost.llm import curriculum, queries  # noqa: E402
+from fragcost.llm import curriculum, packing, queries  # noqa: E402
 
 
 def test_mix_query_gives_the_training_positions_in_order(spark, small, monkeypatch):
@@ -18,3 +19,17 @@ def test_mix_query_gives_the_training_positions_in_order(spark, small, monkeypat
     real = curriculum.mix_plan
     monkeypatch.setattr(curriculum, "mix_plan", lambda docs: real(docs, slopes=(0.0, 0.0, 0.0)))
     assert sorted(map(str, queries.op6_mix_sources(spark, small).collect())) != sorted(map(str, rows))
+
+
+def test_packing_stops_only_when_no_exchange_is_left():
+    rnd = random.Random(5)
+    hist = Counter(rnd.randint(1, 2048) for _ in range(5000))
+    got = packing.swap_search(packing.best_fit(hist, 2048), 2048)
+    assert sum(got.values()) > -(-sum(k * n for k, n in hist.items()) // 2048)
+    opened = sorted((sum(p), p) for p in got if sum(p) < 2048)
+    assert len(opened) > 64
+    for low, giver in opened:
+        for high, taker in opened:
+            if high >= low and (taker != giver or got[giver] > 1):
+                step = packing._swap(taker, giver, 2048 - high)
+                assert not step or high + step[0] <= low
