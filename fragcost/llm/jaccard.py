@@ -17,13 +17,14 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..algos.components import connected_components
 from ..lineage import arrow_rows, cut, release
 from .keyfilter import key_bits, likely
+from .rowids import ROW, own_ids
 from .textkernel import mix, shingle_sets, small
 
 NO_ID = (1 << 63) - 1
@@ -183,12 +184,17 @@ def jaccard_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100,
     unless a smaller one is reached. Rows that share a doc_id count as one document with several
     sets, each of which links. An empty table gives an empty result. Other columns are not read.
     """
+    out = _classes(docs, F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)), k, num, den, sketch_bits)
+    return out.select("doc_id", "n_shingles", F.when(F.col("component_id") != NO_ID, F.col("component_id")).alias("component_id"))
+
+
+def _classes(docs: DataFrame, key: Column, k: int = 5, num: int = 80, den: int = 100, sketch_bits: int | None = None) -> DataFrame:
+    """doc_id, doc (the ``key``, by which texts are linked), n_shingles and component_id (the least key that can be reached)."""
     with arrow_rows(docs.sparkSession, 1000):
-        return _classes(docs, k, num, den, sketch_bits)
+        return _linked(docs.select(F.col("doc_id").cast("long").alias("doc_id"), key.alias("doc"), "text"), k, num, den, sketch_bits)
 
 
-def _classes(docs: DataFrame, k: int, num: int, den: int, sketch_bits: int | None) -> DataFrame:
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc"), "text")
+def _linked(texts: DataFrame, k: int, num: int, den: int, sketch_bits: int | None) -> DataFrame:
     signed = cut(_signatures(texts, k, num, den, sketch_bits))
     same = ["one", "two", "n"]
     reps = signed.where("n > 0").groupBy(*same).agg(F.min("doc").alias("rep"))
@@ -197,7 +203,7 @@ def _classes(docs: DataFrame, k: int, num: int, den: int, sketch_bits: int | Non
     of_key = Window.partitionBy("key")
     several = index.withColumn("least", F.min("doc").over(of_key)).withColumn("most", F.max("doc").over(of_key)).where("least <> most")
     groups = cut(several.groupBy("key", "doc", "n").agg(F.min("place").alias("place")))
-    release(docs.sparkSession)
+    release(texts.sparkSession)
     bins = cut(_bins(texts, groups.select("doc").distinct(), k))
     order = lambda c: F.struct(F.xxhash64(c).alias("h"), F.col(c).alias("doc"))
     rank = F.row_number().over(Window.partitionBy("key").orderBy(order("doc")))
@@ -237,14 +243,14 @@ def _classes(docs: DataFrame, k: int, num: int, den: int, sketch_bits: int | Non
     links = groups.sparkSession.createDataFrame([], "a long, b long")
     for f in found:
         links = links.unionByName(f)
-    release(docs.sparkSession)
+    release(texts.sparkSession)
     classes = connected_components(links, "a", "b")
-    release(docs.sparkSession)
-    out = placed.join(classes.toDF("rep", "component"), "rep", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
-    return out.withColumn("component_id", F.when(F.col("component_id") != NO_ID, F.col("component_id")))
+    release(texts.sparkSession)
+    return placed.join(classes.toDF("rep", "component"), "rep", "left").select("doc_id", "doc", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
 
 
 def keep_first(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with one document of each class left: the one with the least id. A null id is kept only where its class has no other; repeated rows of the kept id stay one each."""
-    classes = jaccard_classes(docs, **options).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(classes, docs["doc_id"].cast("long").eqNullSafe(F.col("_kept")), "left_semi").dropDuplicates(["doc_id"])
+    """``docs`` with one row of each class left: the one with the least id, null ids last. Every row is a document of its own, whatever its id; one without words is linked with none and stays."""
+    rows = own_ids(docs)
+    kept = _classes(rows, F.col(ROW), **options).where("doc = component_id").select(F.col("doc").alias(ROW))
+    return rows.join(kept, ROW, "left_semi").select(*docs.columns)

@@ -26,11 +26,11 @@ from pyspark.sql import functions as F
 
 from ..lineage import cut
 from .keyfilter import key_bits, likely
+from .rowids import ROW, own_ids
 from .textkernel import SLICE, buffers, mix, powers, small
 
 GRAM = 32
 FLUSH = 1_500_000
-NO_ID = (1 << 63) - 1
 
 
 def longest_previous_factor(data: bytes) -> np.ndarray:
@@ -258,12 +258,12 @@ def _bucket_lpf(width: int):
 
 
 def repeated_spans(docs: DataFrame, width: int = 100) -> DataFrame:
-    """Spans to remove: doc_id, spans (array of (lo, hi) byte ranges, disjoint, ascending), one row for each document with any.
+    """Spans to remove: _row, spans (array of (lo, hi) byte ranges, disjoint, ascending), one row for each document with any.
 
-    A string counts as earlier by (doc_id, start). A null doc_id comes last. Rows that share a doc_id
-    count as one document: equal ones don't match each other at the same place, and their spans are pooled.
+    ``docs`` has the ids of ``own_ids``: every row is a document of its own, and a string counts as earlier by (_row, start),
+    that is by doc_id, null ones last.
     """
-    keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc"), "text")
+    keyed = docs.select(F.col(ROW).alias("doc"), "text")
     row = "bucket long, frame long, doc long, place long"
     found = keyed.mapInArrow(_anchors(width), row).repartition("bucket").sortWithinPartitions("bucket")
     settled = cut(found.mapInArrow(_settle(width), row))
@@ -289,7 +289,7 @@ def repeated_spans(docs: DataFrame, width: int = 100) -> DataFrame:
     frames = sought.join(open_, "doc").select("doc", "text", "open").mapInArrow(fetch, "bucket long, doc long, lo long, bytes binary")
     ends = frames.repartition("bucket").sortWithinPartitions("bucket", "doc", "lo").mapInArrow(_bucket_lpf(width), "doc long, lo long, hi long")
     return (
-        spans.unionByName(ends).groupBy("doc").agg(F.array_sort(F.collect_list(F.struct("lo", "hi"))).alias("spans")).select(F.col("doc").alias("doc_id"), "spans")
+        spans.unionByName(ends).groupBy("doc").agg(F.array_sort(F.collect_list(F.struct("lo", "hi"))).alias("spans")).select(F.col("doc").alias(ROW), "spans")
     )
 
 
@@ -303,9 +303,8 @@ def _kept(text: np.ndarray, spans: list[tuple[int, int]]) -> tuple[bytes, int, i
 
 
 def _with_spans(docs: DataFrame, width: int) -> DataFrame:
-    spans = repeated_spans(docs, width).toDF("_doc", "_spans")
-    key = F.coalesce(docs["doc_id"].cast("long"), F.lit(NO_ID))
-    return docs.join(spans, key == spans["_doc"], "left").drop("_doc")
+    rows = own_ids(docs)
+    return rows.join(repeated_spans(rows, width).toDF(ROW, "_spans"), ROW, "left").select(*docs.columns, "_spans")
 
 
 def _pairs(column: pa.Array) -> list[list[tuple[int, int]]]:

@@ -7,7 +7,7 @@ import pytest
 
 pytest.importorskip("fragcost.llm.queries")
 
-from fragcost.llm import curriculum, packing, queries  # noqa: E402
+from fragcost.llm import curriculum, jaccard, packing, queries, repeats  # noqa: E402
 
 
 def test_mix_query_gives_the_training_positions_in_order(spark, small, monkeypatch):
@@ -33,3 +33,20 @@ def test_packing_stops_only_when_no_exchange_is_left():
             if high >= low and (taker != giver or got[giver] > 1):
                 step = packing._swap(taker, giver, 2048 - high)
                 assert not step or high + step[0] <= low
+
+
+def test_rows_with_null_or_repeated_ids_are_documents_of_their_own(spark):
+    rnd = random.Random(2)
+    text = lambda: " ".join(f"w{rnd.randrange(10**6)}" for _ in range(60))
+    a, b, c, d, e, f = (text() for _ in range(6))
+    rows = [(1, a), (None, b), (None, c), (None, a), (7, d), (7, e), (7, e), (None, None), (None, None), (3, f), (None, f)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    order = lambda r: (r[0] is None, r[0] or 0, r[1] or "")
+    want = sorted([(1, a), (None, b), (None, c), (7, d), (7, e), (None, None), (None, None), (3, f)], key=order)
+    assert sorted(map(tuple, jaccard.keep_first(docs, k=5, num=80, den=100).collect()), key=order) == want
+
+    shared = a[:200]
+    rows = [(2, shared), (None, b + shared), (None, c + d), (5, e), (5, f[:120] + shared), (None, None)]
+    got = repeats.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), 100)
+    want = [(2, shared), (None, b), (None, c + d), (5, e), (5, f[:120]), (None, None)]
+    assert sorted(map(tuple, got.collect()), key=order) == sorted(want, key=order)
