@@ -123,14 +123,14 @@ def _events(role: str | None, turn: int | None, text: str, schemas: dict) -> lis
     return []
 
 
-def link_calls(messages: DataFrame, schemas: dict[str, dict] | None = None, max_depth: int = 64) -> DataFrame:
+def link_calls(messages: DataFrame, schemas: dict[str, dict] | None = None) -> DataFrame:
     """Every call with its result, and what has no partner: conv_id, level, turn, item, call_id, status, n_errors, errors, json.
 
     status: ``linked``, ``unanswered`` (a call without result), ``orphan`` (a result without call), ``repeated`` (a later
     call or result of an identifier already used in its conversation; the first by turn and item stands) or ``unnamed`` (no identifier). Order rows
     of a conversation by level, turn and item to run or replay them: a call comes after all calls that it refers to; one that
-    refers to itself in a circle, or along a chain longer than ``max_depth``, has a null level. References to unknown calls
-    are errors. ``json`` is canonical: {"call":...,"id":...,"result":...}.
+    refers to itself in a circle, or to such a call, has a null level. References to unknown calls
+    are errors. Levels take a round for each call of the longest chain. ``json`` is canonical: {"call":...,"id":...,"result":...}.
 
     Plain user turns must be of at least one character. A null text counts as empty, messages with a null conv_id form one conversation,
     those with a null turn come first; system messages and assistant messages that nothing asked for make orphans or no rows; repeated rows
@@ -174,20 +174,25 @@ def link_calls(messages: DataFrame, schemas: dict[str, dict] | None = None, max_
     ids = calls.select(F.col("conv_id").alias("k"), F.col("call_id").alias("ref"), F.lit(True).alias("there"))
     wants = cut(wants.join(ids, F.col("conv_id").eqNullSafe(F.col("k")) & (wants["ref"] == ids["ref"]), "left").select("conv_id", "call_id", wants["ref"], "there"))
     missing = wants.where("there is null").groupBy("conv_id", "call_id").agg(F.array_sort(F.collect_set(F.concat(F.lit("unknown reference "), "ref"))).alias("lost"))
-    # levels: in each round, the calls all of whose references have a level get the next one
-    edges = wants.where("there")
+    # levels: in each round, the calls all of whose references have a level get the next one, until none is left but circles
+    edges = wants.where("there").withColumn("talk", F.coalesce("conv_id", F.lit(0))).withColumn("named", F.col("conv_id").isNotNull())
     levels = None
     if not edges.isEmpty():
-        waiting = edges.select("conv_id", "call_id").distinct()
-        done = cut(edges.select("conv_id", F.col("ref").alias("call_id")).unionByName(waiting).distinct().join(waiting.withColumn("w", F.lit(1)), ["conv_id", "call_id"], "left").where("w is null").select("conv_id", "call_id", F.lit(0).alias("level")))
-        for depth in range(1, max_depth + 1):
-            known = done.select("conv_id", F.col("call_id").alias("ref"), "level")
-            ready = edges.join(known, ["conv_id", "ref"], "left").groupBy("conv_id", "call_id").agg(F.count("*").alias("n"), F.count("level").alias("k")).where("n = k").select("conv_id", "call_id")
-            fresh = cut(ready.join(done, ["conv_id", "call_id"], "left_anti").withColumn("level", F.lit(depth)))
+        call = ["named", "talk", "call_id"]
+        edges = cut(edges.select(*call, "ref"))
+        waiting = edges.select(*call).distinct()
+        leaves = edges.select("named", "talk", F.col("ref").alias("call_id")).distinct().join(waiting, call, "left_anti")
+        done = cut(leaves.withColumn("level", F.lit(0)))
+        depth = 0
+        while True:
+            depth += 1
+            known = done.select("named", "talk", F.col("call_id").alias("ref"), "level")
+            ready = edges.join(known, ["named", "talk", "ref"], "left").groupBy(*call).agg(F.count("*").alias("n"), F.count("level").alias("k")).where("n = k").select(*call)
+            fresh = cut(ready.join(done, call, "left_anti").withColumn("level", F.lit(depth)))
             if fresh.isEmpty():
                 break
             done = cut(done.unionByName(fresh))
-        levels = waiting.join(done, ["conv_id", "call_id"], "left").select("conv_id", "call_id", F.coalesce("level", F.lit(-1)).alias("level"))
+        levels = waiting.join(done, call, "left").select(F.when(F.col("named"), F.col("talk")).alias("conv_id"), "call_id", F.coalesce("level", F.lit(-1)).alias("level"))
     out = met.unionByName(rest)
     for side in (missing, levels):
         if side is not None:

@@ -1,5 +1,6 @@
 """What an operator must do on every input: no result columns left out, no candidates left untried, no rows taken for one another."""
 
+import json
 import random
 from collections import Counter
 
@@ -7,7 +8,7 @@ import pytest
 
 pytest.importorskip("fragcost.llm.queries")
 
-from fragcost.llm import curriculum, jaccard, packing, queries, repeats  # noqa: E402
+from fragcost.llm import curriculum, jaccard, packing, queries, repeats, toolcalls  # noqa: E402
 
 
 def test_mix_query_gives_the_training_positions_in_order(spark, small, monkeypatch):
@@ -50,3 +51,14 @@ def test_rows_with_null_or_repeated_ids_are_documents_of_their_own(spark):
     got = repeats.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), 100)
     want = [(2, shared), (None, b), (None, c + d), (5, e), (5, f[:120]), (None, None)]
     assert sorted(map(tuple, got.collect()), key=order) == sorted(want, key=order)
+
+
+def test_levels_of_long_chains_and_of_calls_without_a_conversation(spark):
+    def made(calls):
+        return json.dumps({"tool_calls": [{"id": i, "name": "f", "arguments": {"x": {"$ref": r}} if r else {}} for i, r in calls]})
+
+    chain = [(f"k{i}", f"k{i - 1}" if i else None) for i in range(70)]
+    rows = [(1, 0, "assistant", made(chain)), (None, 0, "assistant", made([("b", "a"), ("a", None), ("c", "d"), ("d", "c"), ("e", "c")])), (0, 0, "assistant", made([("a", "b"), ("b", None)]))]
+    got = {(r.conv_id, r.call_id): r.level for r in toolcalls.link_calls(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
+    assert [got[1, f"k{i}"] for i in range(70)] == list(range(70))
+    assert [got[None, c] for c in "abcde"] == [0, 1, None, None, None] and (got[0, "a"], got[0, "b"]) == (1, 0)
