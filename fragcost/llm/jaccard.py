@@ -1,13 +1,17 @@
 """Exact Jaccard join of word-shingle sets by prefixes of tokens and of token combinations.
 
 All sets are sorted by one global order: rare tokens first (by hash), then frequent ones by rising frequency class. Sets that
-are similar enough share a token within the first n - ceil(t * n) + 1 of each. A rare token is indexed by itself. A frequent
-one is not: if the first shared token is frequent all shared ones are, and prefixes longer by one share two of them, so
-pairs of frequent tokens are indexed instead. Frequency comes from a count sketch of fixed size over all
+are similar enough share a token within the first n - ceil(t * n) + 1 of each; if a shared token is rare the first of them is,
+and rare tokens are indexed by themselves. Frequent ones are not: they are indexed in combinations of k, where k grows with the
+frequency class. If two sets share no rare token, all their differences are known to be few, and of the first k * d + 1 places where
+a combination of neighbours in the order can start (d bounds the tokens that only one set has, less the rare ones) one is
+untouched by a difference. So a prefix extended to k * d + 1 places holds a combination that both have, and there are as
+many combinations as places, not as pairs of places. Frequency comes from a count sketch of fixed size over all
 documents; any order gives the same result, so its errors cost time only.
 
-Equal sets collapse first. Members of one index group are compared with a few hubs, links are contracted, and the
-next hubs are only compared across classes, until each group is one class or all its pairs were compared. So a
+Equal sets collapse first, and keys with the same members become one. Each document is first compared with one hub: of all that lead its groups, the one with the
+fewest tokens of its own, as the original of a family of copies has. Links are contracted, and growing shares of each group
+are then compared with the rest across classes only, until each group is one class or all its pairs were compared. So a
 group of near copies costs a few comparisons a member, and no link between different classes is lost.
 """
 
@@ -19,10 +23,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from ..algos.components import connected_components
-from ..lineage import arrow_rows, cut, release
+from ..lineage import arrow_rows, cut, release, store
 from .keyfilter import key_bits, likely
 from .rowids import ROW, own_ids
 from .textkernel import mix, shingle_sets, small
@@ -31,6 +34,7 @@ NO_ID = (1 << 63) - 1
 BINS = 256
 CHUNK = 1 << 14
 FREQUENT = 7  # log2 of the documents beyond the sketch's noise from which a token is indexed in combinations
+DEEPER = 4  # classes after which combinations have one more token
 
 
 def _sketch(texts: DataFrame, k: int, bits: int) -> np.ndarray:
@@ -71,7 +75,7 @@ def _sketch(texts: DataFrame, k: int, bits: int) -> np.ndarray:
 
 
 def _signatures(docs: DataFrame, k: int, num: int, den: int, bits: int | None) -> DataFrame:
-    """doc_id, doc, n, two fingerprints of the set, and the index keys of every row."""
+    """doc_id, doc, n, two fingerprints of the set, its tokens of class 0, and the index keys of every row."""
     if bits is None:  # so that about 32 shingles share a counter at any size, up to a table of 2**24
         words = (docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0) / 6
         bits = int(np.clip(round(np.log2(max(words, 1) / 32)), 14, 24))
@@ -81,42 +85,52 @@ def _signatures(docs: DataFrame, k: int, num: int, den: int, bits: int | None) -
     noise = even + 4 * even**0.5
     shared = docs.sparkSession.sparkContext.broadcast(table)
 
-    def keys(s: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Index keys of a set, and the place in the global order of each key's first token."""
+    wide = max(k for k in (1, 2, 3) if (k - 1) * (den - num) < num)  # of longer combinations, none may be left whole
+
+    def keys(s: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, int]:
+        """Index keys of a set; the place before which, in the global order, a partner found by the key has nothing in common; and the tokens of its own."""
         n = len(s)
-        need = -(-num * n // den)
-        p = min(n, n - need + 1)
+        p = n - -(-num * n // den) + 1
         est = counts[(s & np.uint64(width - 1)).view(np.int64)]
         rank = np.log2(np.maximum(est - noise, 1.0)).astype(np.int64)
-        order = np.lexsort((s, rank)) if rank.any() else np.arange(n)
-        s, frequent = s[order], rank[order] >= FREQUENT
-        rare = np.flatnonzero(~frequent[:p])
-        often = np.flatnonzero(frequent[: p + 1])
-        i, j = np.triu_indices(len(often), 1)
-        pairs = mix(s[often[i]] * np.uint64(0xA0761D6478BD642F) + s[often[j]])
-        alone = often[often < p] if need < 2 else often[:0]
-        return np.concatenate([s[rare], pairs, s[alone]]), np.concatenate([rare, often[i], alone]).astype(np.int32)
+        if not rank.any():
+            return s[:p], np.arange(p, dtype=np.int32), n
+        order = np.lexsort((s, rank))
+        s, rank = s[order], rank[order]
+        own, rare = int(np.searchsorted(rank, 1)), int(np.searchsorted(rank, FREQUENT))
+        alone = min(p, rare)
+        apart = (den - num) * (n + n * den // num) // (den + num) - rare
+        if rare == n or apart < 0:
+            return s[:alone], np.arange(alone, dtype=np.int32), own
+        size = np.minimum(2 + (rank[rare:] - FREQUENT) // DEEPER, wide)
+        starts = min(n - rare, int(size.max()) * apart + 1)
+        row = np.concatenate([s[rare:], np.zeros(wide, np.uint64)])
+        joint = row[:starts].copy()
+        for j in range(1, wide):
+            more = size[:starts] > j
+            joint = np.where(more, mix(joint * np.uint64(0xA0761D6478BD642F) + row[j: j + starts] + np.uint64(j)), joint)
+        return np.concatenate([s[:alone], joint]), np.concatenate([np.arange(alone), np.full(starts, rare)]).astype(np.int32), own
 
     def sign(batches):
         counts = shared.value
         for batch in small(batches):
             s, b = shingle_sets(batch.column("text"), k)
-            one, two, got = np.zeros(len(b) - 1, np.uint64), np.zeros(len(b) - 1, np.uint64), []
-            places = []
+            one, two, core = np.zeros(len(b) - 1, np.uint64), np.zeros(len(b) - 1, np.uint64), np.zeros(len(b) - 1, np.int64)
+            got, places = [], []
             for i in range(len(b) - 1):
                 part = s[b[i]: b[i + 1]]
-                found, place = keys(part, counts) if len(part) else (part, np.zeros(0, np.int32))
+                found, place, core[i] = keys(part, counts) if len(part) else (part, np.zeros(0, np.int32), 0)
                 got.append(found)
                 places.append(place)
                 one[i], two[i] = part.sum(dtype=np.uint64), np.bitwise_xor.reduce(mix(part)) if len(part) else 0
             at = np.concatenate([[0], np.cumsum([len(x) for x in got])]).astype(np.int32)
             flat = np.concatenate(got).view(np.int64) if got else np.zeros(0, np.int64)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("doc"), pa.array(np.diff(b)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.ListArray.from_arrays(pa.array(at), pa.array(flat)), pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(places) if places else np.zeros(0, np.int32)))],
-                ["doc_id", "doc", "n", "one", "two", "keys", "places"],
+                [batch.column("doc_id"), batch.column("doc"), pa.array(np.diff(b)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.array(core), pa.ListArray.from_arrays(pa.array(at), pa.array(flat)), pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(places) if places else np.zeros(0, np.int32)))],
+                ["doc_id", "doc", "n", "one", "two", "core", "keys", "places"],
             )
 
-    return docs.mapInArrow(sign, "doc_id long, doc long, n long, one long, two long, keys array<long>, places array<int>")
+    return docs.mapInArrow(sign, "doc_id long, doc long, n long, one long, two long, core long, keys array<long>, places array<int>")
 
 
 def _wanted(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -194,59 +208,69 @@ def _classes(docs: DataFrame, key: Column, k: int = 5, num: int = 80, den: int =
         return _linked(docs.select(F.col("doc_id").cast("long").alias("doc_id"), key.alias("doc"), "text"), k, num, den, sketch_bits)
 
 
+def _groups(signed: DataFrame) -> DataFrame:
+    """key, doc, n, place and core of all documents that share an index key with another; keys with equal members are one."""
+    same = ["one", "two", "n"]
+    reps = signed.where("n > 0").groupBy(*same).agg(F.min("doc").alias("rep"))
+    alone = signed.where("n > 0").join(reps, same).where("doc = rep")
+    index = alone.select("doc", F.col("n").cast("int").alias("n"), F.col("core").cast("int").alias("core"), F.explode(F.arrays_zip("keys", "places")).alias("k")).select("doc", "n", "core", F.col("k.keys").alias("key"), F.col("k.places").alias("place"))
+    shared = cut(index.groupBy("key").agg(F.min("doc").alias("a"), F.max("doc").alias("b")).where("a <> b").select("key"))
+    kept = cut(likely(index, "key", key_bits(shared, "key")).join(shared.hint("merge"), "key"))
+    alike = kept.groupBy("key").agg(F.xxhash64(F.count("*"), F.bit_xor(F.xxhash64("doc", "n")), F.bit_xor(F.xxhash64("n", "doc"))).alias("group"))
+    joint = kept.join(alike.hint("merge"), "key").groupBy(F.col("group").alias("key"), "doc", "n").agg(F.min("place").alias("place"), F.min("core").alias("core"))
+    return cut(joint)
+
+
 def _linked(texts: DataFrame, k: int, num: int, den: int, sketch_bits: int | None) -> DataFrame:
-    signed = cut(_signatures(texts, k, num, den, sketch_bits))
+    spark = texts.sparkSession
+    signed = store(_signatures(texts, k, num, den, sketch_bits))
     same = ["one", "two", "n"]
     reps = signed.where("n > 0").groupBy(*same).agg(F.min("doc").alias("rep"))
-    placed = signed.drop("keys", "places").join(reps, same, "left").select("doc_id", "doc", "n", F.coalesce("rep", "doc").alias("rep"))
-    index = signed.where("n > 0").join(reps, same).where("doc = rep").select("doc", F.col("n").cast("int").alias("n"), F.explode(F.arrays_zip("keys", "places")).alias("k")).select("doc", "n", F.col("k.keys").alias("key"), F.col("k.places").alias("place"))
-    of_key = Window.partitionBy("key")
-    several = index.withColumn("least", F.min("doc").over(of_key)).withColumn("most", F.max("doc").over(of_key)).where("least <> most")
-    groups = cut(several.groupBy("key", "doc", "n").agg(F.min("place").alias("place")))
-    release(texts.sparkSession)
+    placed = signed.select("doc_id", "doc", *same).join(reps, same, "left").select("doc_id", "doc", "n", F.coalesce("rep", "doc").alias("rep"))
+    groups = _groups(signed)
+    release(spark)
     bins = cut(_bins(texts, groups.select("doc").distinct(), k))
-    order = lambda c: F.struct(F.xxhash64(c).alias("h"), F.col(c).alias("doc"))
-    rank = F.row_number().over(Window.partitionBy("key").orderBy(order("doc")))
-    labels: DataFrame | None = None  # a member of the class of each linked document; enough to skip pairs, not yet the least of the class
-    found: list[DataFrame] = []
-    lo, hi = 0, 1
+    labels = spark.createDataFrame([], "doc long, label long")  # the least id of each linked document's class so far
+    at = lambda c: F.struct((F.shiftright(F.xxhash64(F.lit(7), c), 11) / 2.0**53 + 0.5).alias("u"), F.col(c).alias("doc"))
+    # at the first token that two sets share, what is left of the shorter rest bounds their intersection
+    room = F.least(F.col("n") - F.col("place"), F.col("hub_n") - F.col("hub_place"))
+    fits = (F.col("class") != F.col("hub_class")) & (den * F.least("n", "hub_n") >= num * F.greatest("n", "hub_n")) & ((den + num) * room >= num * (F.col("n") + F.col("hub_n")))
+    lo, hi = 0, 0
     while True:
-        members = groups.withColumn("class", F.col("doc"))
-        if labels is not None:
-            members = groups.join(labels.hint("merge"), "doc", "left").select("key", "doc", "n", "place", F.coalesce("label", "doc").alias("class"))
-        live = members.groupBy("key").agg(F.min("class").alias("a"), F.max("class").alias("b"), F.count("*").alias("m")).where((F.col("a") != F.col("b")) & (F.col("m") > max(lo, 1))).select("key")
-        members = cut(members.join(live.hint("merge"), "key"))
-        if members.isEmpty():
+        members = groups.join(labels.hint("merge"), "doc", "left").select("key", "doc", "n", "place", "core", F.coalesce("label", "doc").alias("class"))
+        live = members.groupBy("key").agg(F.min("class").alias("a"), F.max("class").alias("b"), F.count("*").alias("m"), F.min(F.struct("core", at("doc").alias("at"), "n", "place", "class")).alias("lead")).where((F.col("a") != F.col("b")) & (F.col("m") > lo))
+        live = cut(live.select("key", "m", "lead"))
+        if live.isEmpty():
             break
-        hubs = members.withColumn("rank", rank).where(F.col("rank") <= hi).where(F.col("rank") > lo).select("key", F.col("doc").alias("hub"), F.col("n").alias("hub_n"), F.col("place").alias("hub_place"), F.col("class").alias("hub_class"))
-        # at the first token that two sets share, what is left of the shorter rest bounds their intersection
-        room = F.least(F.col("n") - F.col("place"), F.col("hub_n") - F.col("hub_place"))
-        fits = (F.col("class") != F.col("hub_class")) & (den * F.least("n", "hub_n") >= num * F.greatest("n", "hub_n")) & ((den + num) * room >= num * (F.col("n") + F.col("hub_n")))
-        pairs = members.join(hubs.hint("merge"), "key").where(fits).select(F.least("doc", "hub").alias("a"), F.greatest("doc", "hub").alias("b")).distinct()
+        members = cut(members.join(live.select("key", "m").hint("merge"), "key"))
+        if hi == 0:  # one hub for each document
+            hubs = live.select("key", F.col("lead.at.doc").alias("hub"), F.col("lead.n").alias("hub_n"), F.col("lead.place").alias("hub_place"), F.col("lead.class").alias("hub_class"), F.col("lead.core").alias("hub_core"))
+            best = members.join(hubs.hint("merge"), "key").where(fits).groupBy("doc").agg(F.min_by("hub", F.struct("hub_core", at("hub"))).alias("hub"))
+            pairs = best.select(F.least("doc", "hub").alias("a"), F.greatest("doc", "hub").alias("b")).distinct()
+        else:
+            u = at("doc")["u"] * F.col("m")
+            hubs = members.where((u >= lo) & (u < hi)).select("key", F.col("doc").alias("hub"), F.col("n").alias("hub_n"), F.col("place").alias("hub_place"), F.col("class").alias("hub_class"))
+            pairs = members.join(hubs.hint("merge"), "key").where(fits & (at("hub") < at("doc"))).select(F.least("doc", "hub").alias("a"), F.greatest("doc", "hub").alias("b")).distinct()
         left, right = _sides(bins, "bins")
         near = cut(pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").select("a", "b", "n_a", "bins_a", "n_b", "bins_b").mapInArrow(_may_link(num, den), "a long, b long").distinct())
-        release(groups.sparkSession)
+        release(spark)
         left, right = _sides(cut(_items(texts, _ends(near), k)), "items")
         both = F.size(F.array_intersect("items_a", "items_b"))
         links = cut(near.join(left.hint("merge"), "a").join(right.hint("merge"), "b").where((den + num) * both >= num * (F.col("n_a") + F.col("n_b"))).select("a", "b"))
-        found.append(links)
-        of = lambda c: labels.select(F.col("doc").alias(c), F.col("label").alias(f"l_{c}")).hint("merge")
-        ends = links.withColumns({"l_a": F.col("a"), "l_b": F.col("b")}) if labels is None else links.join(of("a"), "a", "left").join(of("b"), "b", "left").select("a", "b", F.coalesce("l_a", "a").alias("l_a"), F.coalesce("l_b", "b").alias("l_b"))
-        least = F.least(order("l_a"), order("l_b").cast("struct<h:bigint,doc:bigint>"))
-        told = ends.select(F.explode(F.array("a", "b", "l_a", "l_b")).alias("doc"), least.alias("least"))
-        if labels is not None:
-            told = told.unionByName(labels.select("doc", order("label").alias("least")))
-        new = told.groupBy("doc").agg(F.min("least")["doc"].alias("label"))
-        labels = cut(new.join(new.toDF("label", "next").hint("merge"), "label", "left").select("doc", F.coalesce("next", "label").alias("label")))
-        lo, hi = hi, 8 * hi
-        release(groups.sparkSession)
-    links = groups.sparkSession.createDataFrame([], "a long, b long")
-    for f in found:
-        links = links.unionByName(f)
-    release(texts.sparkSession)
-    classes = connected_components(links, "a", "b")
-    release(texts.sparkSession)
-    return placed.join(classes.toDF("rep", "component"), "rep", "left").select("doc_id", "doc", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
+        labels = _contract(labels, links)
+        lo, hi = hi, max(8, 16 * hi)
+        release(spark)
+    return placed.join(labels.toDF("rep", "component").hint("merge"), "rep", "left").select("doc_id", "doc", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
+
+
+def _contract(labels: DataFrame, links: DataFrame) -> DataFrame:
+    """The labels after further links: the least id of each class."""
+    of = lambda c: labels.toDF(c, f"l_{c}").hint("merge")
+    ends = links.join(of("a"), "a", "left").join(of("b"), "b", "left").select(F.coalesce("l_a", "a").alias("a"), F.coalesce("l_b", "b").alias("b"))
+    joined = connected_components(ends, "a", "b").toDF("label", "least")
+    kept = labels.join(joined.hint("merge"), "label", "left").select("doc", F.coalesce("least", "label").alias("label"))
+    fresh = joined.toDF("doc", "label").join(labels.select("doc").hint("merge"), "doc", "left_anti")
+    return cut(kept.unionByName(fresh))
 
 
 def keep_first(docs: DataFrame, **options) -> DataFrame:
