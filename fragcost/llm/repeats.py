@@ -11,8 +11,10 @@ the first start to the end of the last window.
 1. ``anchors``: one pass finds the anchors; within a task a frame seen before settles its run at once.
 2. ``settle``: buckets meet by shuffle. A frame with an earlier equal one settles its run; a bucket with one frame holds
    no repeat; the first of each frame in the other buckets (ends of repeated passages) stay open.
-3. ``bucket_lpf``: the open frames' bytes are fetched, all their suffixes sorted, and the predecessor with an equal
-   ``width``-byte head in suffix order (stable by position, so it is the previous smaller position) decides LPF >= width.
+3. ``bucket_lpf``: the open frames' bytes are fetched, all their suffixes sorted by their ``width``-byte heads, and the LPF array follows from the
+   previous and the next smaller position of each in suffix order, with the least common length on the way.
+
+Steps 1 and 2 tell frames apart by 64-bit hashes, of the anchor and of the frame; step 3 compares bytes.
 """
 
 from __future__ import annotations
@@ -26,7 +28,7 @@ from pyspark.sql import functions as F
 
 from ..lineage import cut
 from .keyfilter import key_bits, likely
-from .rowids import ROW, own_ids
+from .rowids import ROW, apart, own_ids
 from .textkernel import SLICE, buffers, mix, powers, small
 
 GRAM = 32
@@ -231,6 +233,29 @@ def _settle(width: int):
     return run
 
 
+def lpf_of_suffixes(order: np.ndarray, common: np.ndarray, least: int) -> np.ndarray:
+    """LPF of every suffix where it is ``least`` or more (a lower bound of it elsewhere).
+
+    ``order`` is the suffix array over positions 0..n-1 and common[i] the bytes that its entries i-1 and i share. Each entry looks both ways for the
+    nearest smaller position: as long as the candidate starts later it takes over the candidate's own, with the least common length on the way.
+    """
+    n = len(order)
+    out = np.zeros(n, np.int64)
+    for way in (1, -1):  # previous, then next smaller position
+        at = order[::way]
+        length = common.copy() if way == 1 else np.concatenate([[0], common[1:][::-1]])
+        to = np.arange(-1, n - 1)
+        open_ = np.flatnonzero(length >= least)
+        while len(open_):
+            open_ = open_[(to[open_] >= 0) & (length[open_] >= least)]
+            open_ = open_[at[to[open_]] > at[open_]]
+            via = to[open_]
+            length[open_], to[open_] = np.minimum(length[open_], length[via]), to[via]
+        found = (to >= 0) & (length >= least)
+        out[at[found]] = np.maximum(out[at[found]], length[found])
+    return out
+
+
 def _bucket_lpf(width: int):
     def run(batches):
         for t in _whole_groups(batches):
@@ -241,16 +266,22 @@ def _bucket_lpf(width: int):
             n = size - width + 1
             src = np.repeat(np.arange(len(n)), n)
             start = np.arange(len(src)) - np.repeat(np.cumsum(n) - n, n)
-            heads = np.lib.stride_tricks.sliding_window_view(data, width)[off[:-1][src] + start]
-            order = np.argsort(heads.view(f"S{width}").ravel(), kind="stable")
-            sortd = heads[order]
-            equal = (sortd[1:] == sortd[:-1]).all(axis=1)
-            hit = order[1:][equal]
-            # a predecessor at the same place of the same document (a repeated row) is no earlier one
-            prev = order[:-1][equal]
-            apart = (doc[src[hit]] != doc[src[prev]]) | (lo[src[hit]] + start[hit] != lo[src[prev]] + start[prev])
-            hit = hit[apart]
-            d, a, z = _merge(doc[src[hit]], lo[src[hit]] + start[hit], lo[src[hit]] + start[hit] + width)
+            heads = np.ones((len(src), width + 1), np.uint8)  # the last byte keeps zero bytes before it from being cut
+            heads[:, :width] = np.lib.stride_tricks.sliding_window_view(data, width)[off[:-1][src] + start]
+            # positions ascend with (document, start): frames come in that order; a repeated row's frame has the position of the first one
+            place = lo[src] + start
+            _, pos = np.unique(np.stack([doc[src], place], 1), axis=0, return_inverse=True)
+            order = np.lexsort((pos.ravel(), np.unique(heads.view(f"S{width + 1}").ravel(), return_inverse=True)[1].ravel()))
+            ranked = heads[order]
+            common = np.concatenate([[0], np.where((ranked[1:] == ranked[:-1]).all(axis=1), width, 0)])
+            # of rows at one position, which repeat a row, only the first counts
+            first = np.concatenate([[True], (pos.ravel()[order][1:] != pos.ravel()[order][:-1])])
+            kept = np.flatnonzero(first)
+            joint = np.minimum.reduceat(common, kept) if len(kept) else common
+            _, dense = np.unique(pos.ravel()[order[kept]], return_inverse=True)
+            lpf = lpf_of_suffixes(dense, joint, width)
+            hit = order[kept][lpf[dense] >= width]
+            d, a, z = _merge(doc[src[hit]], place[hit], place[hit] + width)
             if len(d):
                 yield pa.RecordBatch.from_arrays([pa.array(d), pa.array(a), pa.array(z)], ["doc", "lo", "hi"])
 
@@ -334,8 +365,9 @@ def repeat_digest(docs: DataFrame, width: int = 100) -> DataFrame:
 def remove_repeats(docs: DataFrame, width: int = 100) -> DataFrame:
     """``docs`` with repeated passages taken out of the texts; all other columns and rows stay.
 
-    Bytes that no longer form a character after a removal (a span may cut one) are dropped with it. A null text stays null.
+    Bytes that no longer form a character after a removal (a span may cut one) are dropped with it. A null text stays null. Other columns may have any names.
     """
+    docs, back = apart(docs, "doc_id", "text")
     at = docs.columns.index("text")
     fields, names = docs.schema, docs.columns
 
@@ -349,4 +381,4 @@ def remove_repeats(docs: DataFrame, width: int = 100) -> DataFrame:
             cols[at] = pa.array(texts, pa.string())
             yield pa.RecordBatch.from_arrays(cols, names)
 
-    return _with_spans(docs, width).select(*docs.columns, "_spans").mapInArrow(strip, fields)
+    return back(_with_spans(docs, width).select(*docs.columns, "_spans").mapInArrow(strip, fields))
