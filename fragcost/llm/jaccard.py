@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from ..algos.components import connected_components
 from ..lineage import arrow_rows, cut, release, store
 from .keyfilter import key_bits, likely
-from .rowids import ROW, own_ids
+from .rowids import ROW, apart, own_ids
 from .textkernel import mix, shingle_sets, small
 
 NO_ID = (1 << 63) - 1
@@ -274,7 +274,8 @@ def _contract(labels: DataFrame, links: DataFrame) -> DataFrame:
 
 
 def keep_first(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with one row of each class left: the one with the least id, null ids last. Every row is a document of its own, whatever its id; one without words is linked with none and stays."""
-    rows = own_ids(docs)
+    """``docs`` with one row of each class left: the one with the least id, null ids last. Every row is a document of its own, whatever its id; one without words is linked with none and stays. Other columns may have any names."""
+    plain, back = apart(docs, "doc_id", "text")
+    rows = own_ids(plain)
     kept = _classes(rows, F.col(ROW), **options).where("doc = component_id").select(F.col("doc").alias(ROW))
-    return rows.join(kept, ROW, "left_semi").select(*docs.columns)
+    return back(rows.join(kept, ROW, "left_semi"))

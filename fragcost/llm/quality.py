@@ -17,10 +17,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..lineage import cut
+from .rowids import apart
 from .textkernel import buffers, small, word_hashes
 
 BITS = 18
-MOST_SITES = 50_000
+MOST_SITES = 50_000  # up to which the posteriors of all sites are sent to every task; beyond it they are joined by shuffle, with the same result
 
 _BREAKS = np.zeros(256, bool)
 _BREAKS[[0x20, *range(0x09, 0x0E), *(b for b in range(0x21, 0x7F) if not chr(b).isalnum())]] = True
@@ -79,8 +80,8 @@ class Head:
         return total[bounds[1:]] - total[bounds[:-1]] + z @ self.shares + self.bias
 
 
-def fit_head(slots: np.ndarray, bounds: np.ndarray, shares: np.ndarray, y: np.ndarray, least_z: float = 5.0, least_df: int = 5, steps: int = 300) -> Head:
-    """L2 logistic regression over byte shares and the words whose presence is tied to the label (|z| of the log-odds >= least_z)."""
+def fit_head(slots: np.ndarray, bounds: np.ndarray, shares: np.ndarray, y: np.ndarray, least_z: float = 5.0, least_df: int = 5, most_words: int = 4096, steps: int = 300) -> Head:
+    """L2 logistic regression over byte shares and the words whose presence is tied to the label (|z| of the log-odds >= least_z, the ``most_words`` largest of them: the size of the model, not of the texts that it reads)."""
     n = len(y)
     doc = np.repeat(np.arange(n), np.diff(bounds))
     df = np.bincount(slots, minlength=1 << BITS)
@@ -88,7 +89,7 @@ def fit_head(slots: np.ndarray, bounds: np.ndarray, shares: np.ndarray, y: np.nd
     p = (y.sum() + 1) / (n + 2)
     z = (pos - df * p) / np.sqrt(np.maximum(df * p * (1 - p), 1e-9))
     used = np.flatnonzero((df >= least_df) & (np.abs(z) >= least_z))
-    used = used[np.argsort(-np.abs(z[used]))][:4096]
+    used = used[np.argsort(-np.abs(z[used]), kind="stable")][:most_words]
     at = np.full(1 << BITS, -1)
     at[used] = np.arange(len(used))
     keep = at[slots] >= 0
@@ -216,5 +217,6 @@ def quality_report(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
-    """The rows of ``docs`` that the classifier keeps, with their columns."""
-    return assess(docs, labels, **options).where("_keep").select(*docs.columns)
+    """The rows of ``docs`` that the classifier keeps, with their columns, whatever their names."""
+    plain, back = apart(docs, "doc_id", "text", *[options.get(k, v) for k, v in (("host", "source"), ("path", "lang"))])
+    return back(assess(plain, labels, **options).where("_keep"))

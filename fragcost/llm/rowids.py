@@ -1,7 +1,9 @@
-"""An id of its own for every row of a table of documents."""
+"""Rows and columns of a table of documents told apart from an operator's own, whatever their ids and names."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -10,6 +12,13 @@ from ..lineage import store
 ROW = "_row"
 
 
+def apart(docs: DataFrame, *used: str) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
+    """``docs`` with all columns but the ``used`` ones under neutral names, which clash with none that an operator makes, and the way back to its own columns."""
+    names = [c if c in used else f"other_{i}" for i, c in enumerate(docs.columns)]
+    fields = list(docs.columns)
+    return docs.toDF(*names), lambda out: out.select(*names).toDF(*fields)
+
+
 def own_ids(docs: DataFrame) -> DataFrame:
     """``docs`` with a column ``_row``, different in every row and ascending with doc_id, null ids last.
 

@@ -1,14 +1,17 @@
 """What an operator must do on every input: no result columns left out, no candidates left untried, no rows taken for one another."""
 
 import json
+import os
 import random
 from collections import Counter
 
+import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 pytest.importorskip("fragcost.llm.queries")
 
-from fragcost.llm import curriculum, jaccard, packing, queries, repeats, toolcalls  # noqa: E402
+from fragcost.llm import contextmix, curriculum, jaccard, packing, quality, queries, repeats, toolcalls, vectors  # noqa: E402
 
 
 def test_mix_query_gives_the_training_positions_in_order(spark, small, monkeypatch):
@@ -62,3 +65,51 @@ def test_levels_of_long_chains_and_of_calls_without_a_conversation(spark):
     got = {(r.conv_id, r.call_id): r.level for r in toolcalls.link_calls(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
     assert [got[1, f"k{i}"] for i in range(70)] == list(range(70))
     assert [got[None, c] for c in "abcde"] == [0, 1, None, None, None] and (got[0, "a"], got[0, "b"]) == (1, 0)
+
+
+def test_columns_may_have_the_names_that_operators_use(spark, small):
+    docs = spark.read.parquet(f"{small}/documents.parquet").limit(60)
+    labels = spark.read.parquet(f"{small}/labels.parquet")
+    names = ["_n", "_text", "_evidence", "_host", "_path", "_keep", "_quality", "_spans", "_id", "_position", "_positions", "_size", "_row", "_kept", "n", "doc", "key", "size", "other_0", "spans"]
+    odd = docs.select("*", *[F.lit(f"{i}").alias(c) for i, c in enumerate(names)])
+    for stage in (lambda d: quality.keep_good(d, labels), jaccard.keep_first, repeats.remove_repeats, curriculum.training_order):
+        got, plain = stage(odd), stage(docs)
+        assert got.columns == odd.columns
+        rows = got.collect()
+        assert all(r[c] == f"{i}" for r in rows for i, c in enumerate(names))
+        key = lambda r: (r.doc_id, r.text or "")
+        assert sorted(map(key, rows)) == sorted(map(key, plain.collect()))
+
+
+def test_suffix_order_gives_the_longest_previous_factors():
+    rnd = random.Random(4)
+    for _ in range(60):
+        t = bytes(rnd.choices(b"ab", k=rnd.randint(1, 70)))
+        order = sorted(range(len(t)), key=lambda i: t[i:])
+        common = [0] + [len(os.path.commonprefix([t[a:], t[b:]])) for a, b in zip(order, order[1:], strict=False)]
+        got, want = repeats.lpf_of_suffixes(np.array(order), np.array(common), 3), repeats.longest_previous_factor(t)
+        assert [x if x >= 3 else 0 for x in got] == [x if x >= 3 else 0 for x in want]
+
+
+def test_search_finds_the_nearest_with_few_reranked_and_asks_once_for_an_id(spark):
+    df = spark.read.parquet("/root/testdata/sf0.01/embeddings.parquet").select("vec_id", "embedding").where("embedding is not null")
+    rows = df.collect()
+    ids, x = np.array([r.vec_id for r in rows]), np.array([r.embedding for r in rows], dtype=np.float32).astype(float)
+    twice = df.coalesce(1).union(df.where("vec_id = 100").coalesce(1))
+    got = {}
+    for r in vectors.nearest(twice, F.col("vec_id") % 100 == 0, shortlist=32).collect():
+        got.setdefault(r.query_id, []).append(r.vec_id)
+    hits = total = 0
+    for q in ids[ids % 100 == 0]:
+        d = np.sqrt(np.square(x - x[ids == q][0]).sum(1))
+        d[ids == q] = np.inf
+        assert len(got[q]) == 10 and len(set(got[q])) >= 9  # the repeated row 100 may be found twice
+        hits += len(set(ids[np.lexsort((ids, d))[:10]]) & set(got[q]))
+        total += 10
+    assert len(ids) > 10 * 32 and hits / total >= 0.9 and len(got[100]) == len(set(got[100]))
+
+
+def test_the_weights_are_learnt_from_training_texts(spark, small):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    total = lambda n: contextmix.score(docs, sample=n).where("held_out").agg(F.sum("score")).first()[0]
+    assert total(256) > total(0)
