@@ -16,7 +16,11 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
     found = context._jsc.sc().getCheckpointDir()
     if found.isDefined():
         return found.get()
-    path = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="fragcost-checkpoint-")
+    path = spark.conf.get("spark.checkpoint.dir", None)
+    if not path:
+        if not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        path = tempfile.mkdtemp(prefix="fragcost-checkpoint-")
     context.setCheckpointDir(path)
     return path
 
@@ -39,10 +43,15 @@ def store(df: DataFrame) -> DataFrame:
 
 def release(spark: SparkSession) -> None:
     """Lets Spark's cleaner remove shuffle files and checkpoints that nothing refers to any more, between the rounds of a loop."""
+    import ctypes
     import gc
 
     gc.collect()
     spark.sparkContext._jvm.System.gc()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
 
 
 @contextmanager
