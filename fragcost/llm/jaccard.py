@@ -34,6 +34,7 @@ NO_ID = (1 << 63) - 1
 BINS = 256
 CHUNK = 1 << 14
 FREQUENT = 7  # log2 of the documents beyond the sketch's noise from which a token is indexed in combinations
+SHARES = (16, 1024, 1 << 60)  # members of a group that are compared with the rest, by round; the last takes all
 DEEPER = 4  # classes after which combinations have one more token
 
 
@@ -236,7 +237,7 @@ def _linked(texts: DataFrame, k: int, num: int, den: int, sketch_bits: int | Non
     room = F.least(F.col("n") - F.col("place"), F.col("hub_n") - F.col("hub_place"))
     fits = (F.col("class") != F.col("hub_class")) & (den * F.least("n", "hub_n") >= num * F.greatest("n", "hub_n")) & ((den + num) * room >= num * (F.col("n") + F.col("hub_n")))
     lo, hi = 0, 0
-    while True:
+    while lo < SHARES[-1]:
         members = groups.join(labels.hint("merge"), "doc", "left").select("key", "doc", "n", "place", "core", F.coalesce("label", "doc").alias("class"))
         live = members.groupBy("key").agg(F.min("class").alias("a"), F.max("class").alias("b"), F.count("*").alias("m"), F.min(F.struct("core", at("doc").alias("at"), "n", "place", "class")).alias("lead")).where((F.col("a") != F.col("b")) & (F.col("m") > lo))
         live = cut(live.select("key", "m", "lead"))
@@ -254,11 +255,12 @@ def _linked(texts: DataFrame, k: int, num: int, den: int, sketch_bits: int | Non
         left, right = _sides(bins, "bins")
         near = cut(pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").select("a", "b", "n_a", "bins_a", "n_b", "bins_b").mapInArrow(_may_link(num, den), "a long, b long").distinct())
         release(spark)
-        left, right = _sides(cut(_items(texts, _ends(near), k)), "items")
-        both = F.size(F.array_intersect("items_a", "items_b"))
-        links = cut(near.join(left.hint("merge"), "a").join(right.hint("merge"), "b").where((den + num) * both >= num * (F.col("n_a") + F.col("n_b"))).select("a", "b"))
-        labels = _contract(labels, links)
-        lo, hi = hi, max(8, 16 * hi)
+        if not near.isEmpty():
+            left, right = _sides(cut(_items(texts, _ends(near), k)), "items")
+            both = F.size(F.array_intersect("items_a", "items_b"))
+            links = cut(near.join(left.hint("merge"), "a").join(right.hint("merge"), "b").where((den + num) * both >= num * (F.col("n_a") + F.col("n_b"))).select("a", "b"))
+            labels = labels if links.isEmpty() else _contract(labels, links)
+        lo, hi = hi, next((x for x in SHARES if x > hi), 0)
         release(spark)
     return placed.join(labels.toDF("rep", "component").hint("merge"), "rep", "left").select("doc_id", "doc", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
 
