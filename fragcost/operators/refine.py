@@ -8,6 +8,7 @@ task over rows of vertices. Only the n costs ever reach the driver, and edges mo
 from __future__ import annotations
 
 import heapq
+import re
 import time
 from dataclasses import dataclass, field
 
@@ -17,7 +18,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.cost import CostModel
-from ..lineage import cut
+from ..lineage import cut, release
 from .measures import cost_vector
 from .placement import Placement
 
@@ -239,9 +240,12 @@ def heap_quota_from(load: np.ndarray, out: np.ndarray, degree: int, slope: float
     return out
 
 
-def _linear(model: CostModel, x: str) -> Column:
-    """The computation cost with x for the local in-degree."""
-    return F.expr(model.comp_sql.replace("d_in_local", x))
+def _steps(model: CostModel) -> tuple[Column, Column]:
+    """(cost of one more local in-edge, what the first one costs besides): exact for costs linear in the local in-degree; for higher powers the mean
+    over the vertex's in-edges. Costs of whole fragments are always evaluated exactly between supersteps."""
+    at = lambda x: F.expr(re.sub(r"\bd_in_local\b", x, model.comp_sql))
+    slope = (at("greatest(d_in, 2)") - at("1")) / F.greatest(F.col("d_in") - 1, F.lit(1))
+    return slope, at("1") - slope
 
 
 def shatter(pl: Placement, model: CostModel, left: DataFrame, comp: list[float], mode: str = "par", edge_mode: str = "override") -> DataFrame:
@@ -252,8 +256,8 @@ def shatter(pl: Placement, model: CostModel, left: DataFrame, comp: list[float],
     ``override`` (default) stores an edge of a split vertex only where it was dealt; ``literal`` keeps the copy at the other end's home too; ``prefer_local`` sends every edge there and nowhere else.
     """
     n = pl.n
-    c1, c2 = _linear(model, "1"), _linear(model, "2")
-    what = left.join(pl.copies.where("role = 'e_cut'").drop("frag"), "vid").select("vid", "frag", "rank", "cost", F.col("d_in").alias("degree"), (c2 - c1).alias("slope"), (c1 - (c2 - c1)).alias("first"))
+    slope, first = _steps(model)
+    what = left.join(pl.copies.where("role = 'e_cut'").drop("frag"), "vid").select("vid", "frag", "rank", "cost", F.col("d_in").alias("degree"), slope.alias("slope"), first.alias("first"))
     quota = water_quota if mode == "par" else heap_quota
 
     def fold(t: pa.Table) -> pa.Table:
@@ -403,8 +407,8 @@ def refine_edge_cut(pl: Placement, model: CostModel, phases: tuple[str, ...] = P
 
 
 def _edge_weights(pl: Placement, model: CostModel) -> DataFrame:
-    """(src, dst, weight): what an edge adds to the computation of a fragment, for costs linear in the local in-degree."""
-    per = pl.copies.groupBy("vid").agg(*[F.first(c).alias(c) for c in ("d_in", "d_out", "r", "avg_deg", "d_out_local")], F.max("not_ecut").alias("not_ecut")).select("vid", (_linear(model, "2") - _linear(model, "1")).alias("w"))
+    """(src, dst, weight): what an edge adds to the computation of a fragment."""
+    per = pl.copies.groupBy("vid").agg(*[F.first(c).alias(c) for c in ("d_in", "d_out", "r", "avg_deg", "d_out_local")], F.max("not_ecut").alias("not_ecut")).select("vid", _steps(model)[0].alias("w"))
     e = pl.graph.edges.select("src", "dst").join(per.toDF("dst", "w1"), "dst")
     if pl.graph.directed:
         return e.select("src", "dst", F.col("w1").alias("weight"))
@@ -414,7 +418,7 @@ def _edge_weights(pl: Placement, model: CostModel) -> DataFrame:
 def consolidate_round(pl: Placement, weights: DataFrame, comp: list[float], limit: float) -> DataFrame:
     """One superstep: v-cut copies leave overloaded fragments for an underloaded one that already has a v-cut copy of the vertex.
 
-    One move for each vertex; a sender stops once it is within the budget, a receiver takes what fits. Rows: src, dst, frag, to, copy.
+    One move for each vertex, to one of the cheapest receivers that it fits; a sender stops once it is within the budget, a receiver takes what fits. Rows: src, dst, frag, to, copy.
     """
     vcut = pl.copies.where("role = 'v_cut'").select("vid", "frag")
     over = [i for i, c in enumerate(comp) if c > limit + EPS]
@@ -424,7 +428,9 @@ def consolidate_round(pl: Placement, weights: DataFrame, comp: list[float], limi
     senders = vcut.where(F.col("frag").isin(over)).join(ends, ["vid", "frag"])
     receivers = vcut.where(F.col("frag").isin(under)).select("vid", F.col("frag").alias("to"))
     fit = senders.join(receivers, "vid").where(_at(comp, "to") + F.col("w") <= limit + EPS)
-    one = fit.groupBy("vid").agg(F.min(F.struct("frag", F.pmod(F.xxhash64("vid", "to"), F.lit(1 << 20)).alias("h"), "to", "w")).alias("m")).select("vid", "m.frag", "m.to", "m.w")
+    # costs in sixteenths of the budget: receivers that are about as cheap share what comes
+    rank = F.floor(16 * _at(comp, "to") / max(limit, EPS))
+    one = fit.groupBy("vid").agg(F.min(F.struct("frag", rank.alias("c"), F.pmod(F.xxhash64("vid", "to"), F.lit(1 << 20)).alias("h"), "to", "w")).alias("m")).select("vid", "m.frag", "m.to", "m.w")
     gone = F.sum("w").over(Window.partitionBy("frag").orderBy("vid").rowsBetween(Window.unboundedPreceding, -1))
     one = one.withColumn("gone", F.coalesce(gone, F.lit(0.0))).where(_at(comp, "frag") - F.col("gone") > limit + EPS)
     come = F.sum("w").over(Window.partitionBy("to").orderBy("vid").rowsBetween(Window.unboundedPreceding, 0))
@@ -462,8 +468,101 @@ def complete_round(pl: Placement, weights: DataFrame, comp: list[float], limit:
     return cut(moves.select("src", "dst", F.col("at").alias("frag"), "to", copy.alias("copy"))), claim.select("vid", F.col("to").alias("frag"))
 
 
-def refine_vertex_cut(pl: Placement, model: CostModel, phases: tuple[str, ...] = PHASES_VERTEX, mode: str = "par", limit: str | float = "mean", max_rounds: int = 4, how: str = "auto", keep_best: bool = False) -> tuple[Placement, Report]:
-    """Vertex-cut to hybrid: consolidate copies away from overloaded fragments, complete vertices in underloaded ones, elect masters. Costs are exact again after each round; a round that would raise the largest is not taken."""
+def _incident(src: np.ndarray, dst: np.ndarray, frag: np.ndarray) -> tuple[dict, dict]:
+    """Edges at each fragment's vertices, {(vid, frag): {(src, dst)}}, and the number of edges of each vertex."""
+    held: dict[tuple[int, int], set] = {}
+    whole: dict[int, set] = {}
+    for u, v, f in zip(src.tolist(), dst.tolist(), frag.tolist(), strict=True):
+        for x in {u, v}:
+            held.setdefault((x, f), set()).add((u, v))
+            whole.setdefault(x, set()).add((u, v))
+    return held, whole
+
+
+def vertex_fold(src: np.ndarray, dst: np.ndarray, frag: np.ndarray, weight: np.ndarray, load: list[float], limit: float, phase: str, how: str = "auto") -> tuple[set, dict[int, int], int]:
+    """One phase of the vertex-cut refiner change by change, until no valid one is left: edge copies, new homes, and the number of changes.
+
+    consolidate: v-cut copies leave an overloaded fragment, cheapest first, for the cheapest one within the budget that has a v-cut copy of the vertex and room. complete: the
+    cheapest fragment takes the v-cut vertex whose missing edges cost least, if they fit; an edge is copied where its other end is whole, else moved.
+    """
+    price = {(u, v): w for u, v, w in zip(src.tolist(), dst.tolist(), weight.tolist(), strict=True)}
+    held, whole = _incident(src, dst, frag)
+    load, n, homes, changes = list(load), len(load), {}, 0
+    is_whole = lambda x, f: len(held.get((x, f), ())) == len(whole[x])
+    split = {x for x in whole if not any(is_whole(x, f) for f in range(n))}
+
+    def put(e: tuple[int, int], f: int) -> None:
+        if e not in held.setdefault((e[0], f), set()):
+            load[f] += price[e]
+        for x in set(e):
+            held.setdefault((x, f), set()).add(e)
+
+    def drop(e: tuple[int, int], f: int) -> None:
+        load[f] -= price[e]
+        for x in set(e):
+            held[x, f].discard(e)
+
+    if phase == "consolidate":
+        again = True
+        while again:
+            again = False
+            for i in [f for f in range(n) if load[f] > limit + EPS]:
+                mine = sorted((sum(price[e] for e in held[x, i]), x) for x in split if held.get((x, i)))
+                for _, x in mine:
+                    if load[i] <= limit + EPS:
+                        break
+                    for j in sorted((f for f in range(n) if f != i and held.get((x, f)) and load[f] <= limit + EPS), key=lambda f: load[f]):
+                        if load[j] + sum(price[e] for e in held[x, i] - held[x, j]) <= limit + EPS:
+                            for e in list(held[x, i]):
+                                put(e, j)
+                                drop(e, i)
+                            again, changes = True, changes + 1
+                            break
+    else:
+        heap = [(load[f], f) for f in range(n) if load[f] < limit - EPS]
+        heapq.heapify(heap)
+        while heap:
+            _, i = heapq.heappop(heap)
+            lack = [(sum(price[e] for e in whole[x] - held[x, i]), x) for x in split if held.get((x, i)) and x not in homes]
+            cost, x = min(lack, default=(0.0, None))
+            if x is None or load[i] + cost > limit + EPS:
+                continue  # nothing fits here any more: loads of others only matter to them
+            for e in list(whole[x] - held[x, i]):
+                other = e[1] if e[0] == x else e[0]
+                put(e, i)
+                for f in range(n):
+                    firm = is_whole(other, f) or homes.get(other) == f
+                    if f != i and e in held.get((x, f), ()) and (how == "move" or how == "auto" and not firm):
+                        drop(e, f)
+            homes[x], changes = i, changes + 1
+            heapq.heappush(heap, (load[i], i))
+    return {(u, v, f) for (x, f), es in held.items() for u, v in es}, homes, changes
+
+
+def _vertex_seq(pl: Placement, weights: DataFrame, comp: list[float], limit: float, phase: str, how: str) -> tuple[Placement, int]:
+    """The sequential form, a fold over all edge copies inside one task: the reference for graphs that fit one."""
+    rows = pl.placed.join(weights, ["src", "dst"]).select("src", "dst", "frag", "weight")
+
+    def fold(t: pa.Table) -> pa.Table:
+        t = t.sort_by([("src", "ascending"), ("dst", "ascending"), ("frag", "ascending")])
+        copies, homes, n = vertex_fold(*(t.column(c).to_numpy() for c in ("src", "dst", "frag", "weight")), comp, limit, phase, how)
+        out = [(u, v, f, 0) for u, v, f in sorted(copies)] + [(x, 0, f, 1) for x, f in sorted(homes.items())] + [(n, 0, 0, 2)]
+        return pa.table(dict(zip(("src", "dst", "frag", "what"), (pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int64(), pa.int32(), pa.int32()), strict=True)), strict=True)))
+
+    got = cut(rows.groupBy(F.lit(0).alias("all")).applyInArrow(fold, "src long, dst long, frag int, what int"))
+    homes = got.where("what = 1").select(F.col("src").alias("vid"), "frag")
+    if pl.home is not None:
+        homes = pl.home.join(homes, "vid", "left_anti").unionByName(homes)
+    kept = pl.home if phase == "consolidate" else homes
+    return Placement(pl.graph, got.where("what = 0").select("src", "dst", "frag"), pl.n, kept).cut(), int(got.where("what = 2").first().src)
+
+
+def refine_vertex_cut(pl: Placement, model: CostModel, phases: tuple[str, ...] = PHASES_VERTEX, mode: str = "par", limit: str | float = "mean", max_rounds: int | None = None, how: str = "auto", keep_best: bool = False) -> tuple[Placement, Report]:
+    """Vertex-cut to hybrid: consolidate copies away from overloaded fragments, complete vertices in underloaded ones, elect masters.
+
+    ``par`` works in supersteps, with costs exact again after each; a round that would raise the largest, or that neither lowers the excess over the budget (consolidate) nor
+    the number of v-cut vertices (complete), is not taken. A phase ends when no valid change is left (or, where given, after ``max_rounds``). ``seq`` is the change-by-change reference inside one task.
+    """
     began = time.time()
     pl = pl.cut()
     comp, _ = cost_vector(pl, model)
@@ -472,38 +571,38 @@ def refine_vertex_cut(pl: Placement, model: CostModel, phases: tuple[str, ...] =
     report.add(pl, model, "input", 0, 0, began)
     states = [pl]
     weights = cut(_edge_weights(pl, model))
-    if "consolidate" in phases:
-        began, moved, rounds = time.time(), 0, 0
-        for _ in range(max_rounds):
-            if max(comp) <= most + EPS:
-                break
-            step = cut(consolidate_round(pl, weights, comp, most))
-            n = step.count()
-            if not n:
-                break
-            nxt = pl.apply_edge_moves(step).cut()
-            now, _ = cost_vector(nxt, model)
-            if max(now) > max(comp) + EPS:
-                break
-            pl, comp, moved, rounds = nxt, now, moved + n, rounds + 1
-        states.append(pl)
-        report.add(pl, model, "consolidate", moved, rounds, began)
-    if "complete" in phases:
+    for phase in ("consolidate", "complete"):
+        if phase not in phases:
+            continue
         began, moved, rounds = time.time(), 0, 0
-        for _ in range(max(1, max_rounds // 2)):
-            step, homes = complete_round(pl, weights, comp, most, how)
+        left = sum(max(0.0, c - most) for c in comp) if phase == "consolidate" else None if mode == "seq" else pl.copies.where("role = 'v_cut'").agg(F.countDistinct("vid")).first()[0]
+        while mode == "par" and (max_rounds is None or rounds < max_rounds):
+            homes = None
+            if phase == "consolidate":
+                if max(comp) <= most + EPS:
+                    break
+                step = cut(consolidate_round(pl, weights, comp, most))
+            else:
+                step, homes = complete_round(pl, weights, comp, most, how)
             n = step.count()
             if not n:
                 break
             nxt = pl.apply_edge_moves(step)
-            nxt.home = homes if pl.home is None else pl.home.join(homes, "vid", "left_anti").unionByName(homes)
+            if homes is not None:
+                nxt.home = homes if pl.home is None else pl.home.join(homes, "vid", "left_anti").unionByName(homes)
             nxt = nxt.cut()
             now, _ = cost_vector(nxt, model)
-            if max(now) > max(max(comp), most) + EPS:
+            worst = max(comp) if phase == "consolidate" else max(max(comp), most)
+            rest = sum(max(0.0, c - most) for c in now) if phase == "consolidate" else nxt.copies.where("role = 'v_cut'").agg(F.countDistinct("vid")).first()[0]
+            if max(now) > worst + EPS or (left is not None and rest >= left):
                 break
-            pl, comp, moved, rounds = nxt, now, moved + n, rounds + 1
+            pl, comp, moved, rounds, left = nxt, now, moved + n, rounds + 1, rest
+            release(pl.placed.sparkSession)
+        if mode == "seq":
+            pl, moved = _vertex_seq(pl, weights, comp, most, phase, how)
+            comp, rounds = cost_vector(pl, model)[0], 1
         states.append(pl)
-        report.add(pl, model, "complete", moved, rounds, began)
+        report.add(pl, model, phase, moved, rounds, began)
     if "elect" in phases:
         began = time.time()
         masters, rounds = elect_masters(pl, model, mode)

@@ -14,7 +14,7 @@ from ..lineage import cut
 from ..operators.partitioners import edge_cut_hash, vertex_cut_hash
 from ..operators.placement import Placement
 from ..sources.graphs import PropertyGraph
-from .programs import in_sets
+from .programs import BspResult, run_common_neighbors, run_pagerank, run_triangles
 
 UNIT = 1e-5  # milliseconds for one operation; a constant factor that the fit absorbs
 
@@ -24,35 +24,35 @@ def training_plan(graphs: dict[str, PropertyGraph], n: int = 8) -> list[tuple[st
     return [(f"{name}/{'edge' if i % 2 == 0 else 'vertex'}", (edge_cut_hash if i % 2 == 0 else vertex_cut_hash)(g, n).cut()) for i, (name, g) in enumerate(graphs.items())]
 
 
-def collect_comp(program: str, runs: list[tuple[str, Placement]], theta: int | None = None) -> DataFrame:
-    """graph_id, vid, frag, the metrics and t, for copies that did work. t is a count of operations in the run, not a clock: rows read, probes made, pairs emitted."""
-    out = None
-    for name, pl in runs:
-        work = pl.copies.where("role <> 'dummy'")
-        if program == "cn":
-            owned = in_sets(pl, theta).groupBy(F.col("dst").alias("vid"), "frag").agg(F.count("*").alias("own"))
-            t = F.col("own") * F.col("d_in") + F.col("d_in_local") + 1
-            work = work.where("d_in_local > 0").join(owned, ["vid", "frag"]).withColumn("t", t * UNIT)
-        elif program == "tc":
-            held = pl.placed.join(pl.copies.select(F.col("vid").alias("dst"), "d_in", "d_out"), "dst").groupBy(F.col("src").alias("vid"), "frag").agg(F.sum(F.least("d_in", F.lit(64))).alias("probes"))
-            work = work.join(held, ["vid", "frag"]).withColumn("t", (F.col("probes") + F.col("d_in_local") + 1) * UNIT)
-        else:
-            work = work.withColumn("t", (F.col("d_in_local") + 2) * UNIT)
-        got = work.select(F.lit(name).alias("graph_id"), "vid", "frag", F.lit("comp").alias("kind"), *METRICS, "not_ecut", F.col("t").cast("double").alias("t"))
-        out = got if out is None else out.unionByName(got)
-    return out
+def _run(program: str, pl: Placement, theta: int | None = None) -> BspResult:
+    return {"cn": lambda: run_common_neighbors(pl, theta), "tc": lambda: run_triangles(pl), "pr": lambda: run_pagerank(pl, iters=1)}[program]()
+
 
+def collect(program: str, runs: list[tuple[str, Placement]], theta: int | None = None) -> DataFrame:
+    """graph_id, vid, frag, kind (comp, comm), the metrics and t of one run of the program on each placement.
 
-def collect_comm(program: str, runs: list[tuple[str, Placement]]) -> DataFrame:
-    """The same for communication: identifiers or values shipped by masters of border vertices (no overlap with computation is taken off)."""
+    comp: copies that did work; t is a count of operations that the running program logged, not a clock: rows read, and pairs or wedges made of them.
+    comm: masters of border vertices; ids or values in the message table of the run, by the master that they went to or came from (no overlap with computation is taken off).
+    """
     out = None
     for name, pl in runs:
-        sent = {"cn": F.col("avg_deg") * F.col("d_out") + F.col("r"), "tc": F.col("not_ecut") * F.col("d_in") * F.col("r") + F.col("r"), "pr": 2 * F.col("r") + 1}[program]
-        got = pl.copies.where("is_master and is_border").select(F.lit(name).alias("graph_id"), "vid", "frag", F.lit("comm").alias("kind"), *METRICS, "not_ecut", (sent * UNIT).cast("double").alias("t")).where("t > 0")
-        out = got if out is None else out.unionByName(got)
+        run = _run(program, pl, theta)
+        comp = pl.copies.where("role <> 'dummy'").join(run.work.select("frag", "vid", F.col("ops").alias("t")), ["frag", "vid"])
+        comm = pl.copies.where("is_master and is_border").join(run.sent.withColumnRenamed("ids", "t"), "vid")
+        for kind, rows in (("comp", comp), ("comm", comm)):
+            got = rows.where("t > 0").select(F.lit(name).alias("graph_id"), "vid", "frag", F.lit(kind).alias("kind"), *METRICS, "not_ecut", (F.col("t") * UNIT).cast("double").alias("t"))
+            out = got if out is None else out.unionByName(got)
     return out
 
 
+def collect_comp(program: str, runs: list[tuple[str, Placement]], theta: int | None = None) -> DataFrame:
+    return collect(program, runs, theta).where("kind = 'comp'")
+
+
+def collect_comm(program: str, runs: list[tuple[str, Placement]], theta: int | None = None) -> DataFrame:
+    return collect(program, runs, theta).where("kind = 'comm'")
+
+
 def without_overlap(samples: DataFrame, overlap: str) -> DataFrame:
     """Asynchronous runs: communication that computation hides is taken off, and hidden samples go."""
     return samples.withColumn("t", F.greatest(F.lit(0.0), F.col("t") - F.col(overlap))).where("t > 0")
@@ -87,12 +87,15 @@ def gram(samples: DataFrame, cost: PolyCost) -> tuple[np.ndarray, np.ndarray, in
 
 
 def _descend(g: np.ndarray, s: np.ndarray, n: int, l1: float, nonneg: bool, rounds: int = 5000) -> np.ndarray:
-    """Coordinate descent for mean((w.z - 1)^2) + l1 * sum |w| on scaled columns."""
+    """Minimum of mean((w.z - 1)^2) + l1 * sum |w| on scaled columns: the normal equations, and from their solution coordinate descent where weights are penalised or kept from being negative."""
     if not n:
         return np.zeros(len(s))
     scale = np.sqrt(np.maximum(np.diag(g) / n, 1e-300))
     a, b = g / n / np.outer(scale, scale), s / n / scale
-    w, lam = np.zeros(len(s)), l1 / scale / 2
+    w, lam = np.linalg.lstsq(a, b, rcond=1e-10)[0], l1 / scale / 2
+    if not l1 and (not nonneg or w.min() >= 0):
+        return w / scale
+    w = np.maximum(w, 0.0) if nonneg else w
     for _ in range(rounds):
         old = w.copy()
         for i in range(len(w)):
@@ -189,13 +192,13 @@ def explain(samples: DataFrame, cost: PolyCost) -> DataFrame:
     return row.select(F.explode(F.array(*[F.struct(F.lit(name).alias("term"), F.try_divide(f"p{i}", total).alias("share")) for i, name in enumerate(names)])).alias("x")).select("x.*")
 
 
-def learn(program: str, graphs: dict[str, PropertyGraph], kind: str = "comp", variables: tuple[str, ...] | None = None, order: int = 2, n: int = 8, method: str = "lasso", size: int = 100_000) -> tuple[PolyCost, DataFrame]:
-    """Runs, samples, fits and tests one function: the cost and a row (program, kind, msre, n_train, n_test, secs)."""
-    samples = (collect_comp if kind == "comp" else collect_comm)(program, training_plan(graphs, n))
-    train, test = split(cut(samples), size)
+def learn(program: str, graphs: dict[str, PropertyGraph], kind: str = "comp", variables: tuple[str, ...] | None = None, order: int = 2, n: int = 8, method: str = "lasso", size: int = 100_000, samples: DataFrame | None = None) -> tuple[PolyCost, DataFrame]:
+    """Runs, samples, fits and tests one function: the cost and a row (program, kind, msre, n_train, n_test, secs). ``samples`` of ``collect`` spare the runs."""
+    samples = cut(collect(program, training_plan(graphs, n))) if samples is None else samples
+    train, test = split(samples.where(F.col("kind") == kind), size)
     train = cut(train)
-    fallback = {"comp": ("d_in_local", "d_in"), "comm": ("d_out", "r", "avg_deg") if program == "cn" else ("d_in", "r", "not_ecut") if program == "tc" else ("r",)}
-    shape = PolyCost.expand(variables or fallback[kind], order if kind == "comp" or program != "tc" else 3)
+    fallback = {"comp": ("d_in", "d_out", "avg_deg") if program == "tc" else ("d_in_local", "d_in"), "comm": ("r",) if program == "pr" else ("d_in", "d_out", "r") if program == "tc" else ("d_in", "d_in_local", "r")}
+    shape = PolyCost.expand(variables or fallback[kind], order)
     began = time.time()
     cost = {"lasso": fit_lasso, "sgd": fit_sgd, "ml": fit_ml}[method](train, shape)
     secs = time.time() - began

@@ -50,31 +50,63 @@ def similar_pairs(edges: DataFrame, k: int, measure: str = "jaccard", theta: int
     return j.withColumn("score", F.round(score, 9)).withColumn("rank", rank).where(F.col("rank") <= k).select("u", "v", "cn", "score")
 
 
+def _owners(pl: Placement) -> DataFrame:
+    """vid, at, split, d_in: the fragment that works for each vertex, its e-cut copy's or, where all copies are v-cut, its master's."""
+    return pl.copies.where("role = 'e_cut' or (role = 'v_cut' and is_master)").select("vid", F.col("frag").alias("at"), (F.col("role") == "v_cut").alias("split"), "d_in")
+
+
 def in_sets(pl: Placement, theta: int | None = None) -> DataFrame:
     """frag, src, dst: in-neighbours of every middle vertex, each once, at a fragment that holds the edge.
 
-    A complete vertex needs no message: its e-cut copy has all its edges. Those of v-cut vertices are united over their copies.
+    A complete vertex needs no message: its e-cut copy has all its edges. Only those of v-cut vertices are united over their copies.
     """
     roles = pl.copies.where("role <> 'dummy'").select(F.col("vid").alias("dst"), "frag", (F.col("role") == "e_cut").alias("whole"), "d_in")
     held = pl.placed.join(roles, ["dst", "frag"])
     if theta is not None:
         held = held.where(F.col("d_in") <= theta)
-    return held.groupBy("src", "dst").agg(F.min("frag").alias("frag"))
+    return held.where("whole").select("src", "dst", "frag").unionByName(held.where("not whole").groupBy("src", "dst").agg(F.min("frag").alias("frag")))
+
+
+def _larger(sets: DataFrame) -> DataFrame:
+    """Pairs that each member of a set starts: the members after it."""
+    return sets.withColumn("later", F.count("*").over(Window.partitionBy("dst").orderBy(F.desc("src"))) - 1)
 
 
 def cn_transparent(pl: Placement, theta: int | None = None, pairing: str = "by_owner") -> tuple[DataFrame, DataFrame]:
     """Common neighbours over any placement: the answer (u, v, cn) and the pairs counted by each fragment (frag, pairs).
 
-    ``by_owner``: a fragment counts the pairs whose first member's edge it owns; ``at_master``: the master of the middle vertex counts all.
+    ``by_owner``: a fragment counts the pairs whose first member's edge it owns; ``at_master``: the owner of the middle vertex counts all (``run_common_neighbors``).
     """
-    sets = cut(in_sets(pl, theta))
-    first = sets
     if pairing == "at_master":
-        masters = pl.copies.where("is_master").select(F.col("vid").alias("dst"), F.col("frag").alias("m"))
-        first = sets.join(masters, "dst").select("src", "dst", F.col("m").alias("frag"))
-    a, b = first.select("frag", "dst", F.col("src").alias("u")), sets.select("dst", F.col("src").alias("v"))
-    local = a.join(b, "dst").where("u < v").groupBy("frag", "u", "v").agg(F.count("*").alias("c"))
-    return local.groupBy("u", "v").agg(F.sum("c").alias("cn")), local.groupBy("frag").agg(F.sum("c").alias("pairs"))
+        run = run_common_neighbors(pl, theta)
+        return run.answer, run.work.groupBy("frag").agg(F.sum("pairs").alias("pairs"))
+    sets = cut(in_sets(pl, theta))
+    a, b = sets.select("dst", F.col("src").alias("u")), sets.select("dst", F.col("src").alias("v"))
+    answer = a.join(b, "dst").where("u < v").groupBy("u", "v").agg(F.count("*").alias("cn"))
+    return answer, _larger(sets).groupBy("frag").agg(F.sum("later").alias("pairs"))
+
+
+def _delivered(copies: DataFrame, key: str, other: str) -> tuple[DataFrame, DataFrame]:
+    """Rows at their owners (at, key, other, step), each once, and the messages that brought those of step 1: rows of split vertices held elsewhere."""
+    local = copies.where("frag = at").select("at", key, other)
+    shipped = cut(copies.where("split and frag <> at").select("at", key, other, "frag"))
+    new = shipped.select("at", key, other).distinct().join(local, ["at", key, other], "left_anti")
+    return cut(local.withColumn("step", F.lit(0)).unionByName(new.withColumn("step", F.lit(1)))), shipped
+
+
+def run_common_neighbors(pl: Placement, theta: int | None = None) -> BspResult:
+    """Common neighbours in supersteps. First every owner counts the pairs of the in-neighbours it holds; mirrors of split vertices send theirs;
+    then owners count old with new and new with new. No fragment but the owner's sees the pairs of a middle vertex."""
+    own = _owners(pl)
+    if theta is not None:
+        own = own.where(F.col("d_in") <= theta)
+    sets, shipped = _delivered(pl.placed.join(own.withColumnRenamed("vid", "dst"), "dst"), "dst", "src")
+    a, b = (sets.select("at", "dst", F.col("src").alias(c), F.col("step").alias(f"s{c}")) for c in ("u", "v"))
+    answer = a.join(b, ["at", "dst"]).where("u < v").groupBy("u", "v").agg(F.count("*").alias("cn"))
+    work = _larger(sets).groupBy(F.col("at").alias("frag"), F.col("dst").alias("vid")).agg(F.count("*").alias("read"), F.sum("later").alias("pairs")).withColumn("ops", F.col("read") + F.col("pairs"))
+    sent = shipped.groupBy(F.col("dst").alias("vid")).agg(F.count("*").alias("ids"))
+    n = shipped.count()
+    return BspResult(answer, 2 if n else 1, n, 8 * n, work, sent)
 
 
 def cn_edge_cut(pl: Placement, theta: int | None = None) -> DataFrame:
@@ -141,11 +173,34 @@ def transitivity(edges: DataFrame) -> DataFrame:
     return triangle_count(edges).crossJoin(wedges).select(F.try_divide(3 * F.col("triangles"), "w").alias("transitivity"))
 
 
+def run_triangles(pl: Placement) -> BspResult:
+    """Triangles in supersteps: owners hold each vertex's neighbours that are smaller by (degree, id), those of split vertices being sent to
+    them by mirrors; they form wedges, close them by the edge copies of their own fragment, and send the other probes to the owner of the wedge's larger end."""
+    e = pl.placed.select("frag", F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).where("a <> b").distinct()
+    deg = e.select("a", "b").distinct().select(F.explode(F.array("a", "b")).alias("x")).groupBy("x").agg(F.count("*").alias("d"))
+    j = e.join(deg.toDF("a", "da"), "a").join(deg.toDF("b", "db"), "b")
+    high = lambda x, y: F.when(F.struct("da", "a") < F.struct("db", "b"), F.col(y)).otherwise(F.col(x))
+    copies = cut(j.select("frag", high("a", "b").alias("v"), high("b", "a").alias("u"), high("db", "da").alias("du")))
+    placed = copies.join(_owners(pl).select(F.col("vid").alias("v"), "at", "split"), "v").withColumn("end", F.struct("du", "u"))
+    lists, shipped = _delivered(placed, "v", "end")
+    p, q = (lists.select("at", "v", F.col("end").alias(c)) for c in ("p", "q"))
+    wedges = cut(p.join(q, ["at", "v"]).where("p > q").select(F.col("at").alias("frag"), "v", F.col("p.u").alias("u"), F.col("q.u").alias("w")))
+    edges = copies.select("frag", F.col("v").alias("u"), F.col("u").alias("w"))
+    here = wedges.join(edges, ["frag", "u", "w"], "left_semi")
+    probes = cut(wedges.join(edges, ["frag", "u", "w"], "left_anti"))
+    there = probes.join(edges.select("u", "w").distinct(), ["u", "w"], "left_semi")
+    found = cut(here.select("frag", "v").unionByName(there.select("frag", "v")).groupBy("frag").agg(F.count("*").alias("triangles")))
+    answer = found.agg(F.coalesce(F.sum("triangles"), F.lit(0)).alias("triangles"))
+    work = lists.groupBy("at", "v").agg(F.count("*").alias("k")).select(F.col("at").alias("frag"), F.col("v").alias("vid"), (F.col("k") + F.expr("k * (k - 1) div 2")).alias("ops"))
+    sent = shipped.select(F.col("v").alias("vid")).unionByName(probes.select(F.col("u").alias("vid"))).groupBy("vid").agg(F.count("*").alias("ids"))
+    n, m = shipped.count(), probes.count()
+    return BspResult(answer, 1 + (n > 0) + (m > 0), n + m, 8 * n + 16 * m, work, sent, found)
+
+
 def tc_transparent(pl: Placement) -> tuple[DataFrame, DataFrame]:
-    """Triangles over any placement: the count, and the count at the masters of each fragment. Neighbour sets are united over copies."""
-    masters = pl.copies.where("is_master").select(F.col("vid").alias("v"), "frag")
-    t = cut(triangles(pl.placed.select("src", "dst")).join(masters, "v").groupBy("frag").agg(F.count("*").alias("triangles")))
-    return t.agg(F.coalesce(F.sum("triangles"), F.lit(0)).alias("triangles")), t
+    """Triangles over any placement: the count, and the count at the owners of each fragment."""
+    run = run_triangles(pl)
+    return run.answer, run.by_frag
 
 
 def tc_edge_cut(pl: Placement) -> DataFrame:
@@ -204,6 +259,15 @@ def pr_vertex_cut(pl: Placement, **options) -> DataFrame:
     return pagerank(pl.graph, placed=pl.placed, **options)
 
 
+def run_pagerank(pl: Placement, **options) -> BspResult:
+    """PageRank in supersteps: every copy adds up its own edges, mirrors send partial sums to the master, which sends the new score to mirrors that have out-edges."""
+    mirrors = pl.copies.where("not is_master").select("vid", ((F.col("d_in_local") > 0).cast("long") + (F.col("d_out_local") > 0).cast("long")).alias("k"))
+    sent = mirrors.groupBy("vid").agg(F.sum("k").alias("ids")).where("ids > 0")
+    work = pl.copies.select("frag", "vid", (F.col("d_in_local") + F.when(F.col("is_master") | (F.col("d_in_local") > 0), 1).otherwise(0)).alias("ops"))
+    n, iters = int(sent.agg(F.sum("ids")).first()[0] or 0), options.get("iters", 5)
+    return BspResult(pagerank(pl.graph, placed=pl.placed, **options), iters, n * iters, 8 * n * iters, work, sent)
+
+
 def naive_pagerank_local(pl: Placement, rho: float = 0.85) -> DataFrame:
     """A wrong program, for tests: a vertex program that uses the local out-degree and adds the constant at every copy."""
     deg = pl.placed.groupBy("frag", "src").agg(F.count("*").alias("d"))
@@ -236,14 +300,23 @@ class BspProgram:
 
 @dataclass
 class BspResult:
+    """The answer and the run's report: supersteps, messages and their bytes; where a program logs them, operations of each copy (frag, vid, ops), ids sent for each vertex (vid, ids), and its results by fragment."""
+
     answer: DataFrame
     supersteps: int
     messages: int
+    bytes: int = 0
+    work: DataFrame | None = None
+    sent: DataFrame | None = None
+    by_frag: DataFrame | None = None
 
+    def report(self) -> DataFrame:
+        return self.answer.sparkSession.createDataFrame([(self.supersteps, self.messages, self.bytes)], "supersteps long, messages long, bytes long")
 
-def run_bsp(program: BspProgram, pl: Placement, max_iter: int = 100) -> BspResult:
+
+def run_bsp(program: BspProgram, pl: Placement, max_iter: int = 10_000) -> BspResult:
     """Supersteps to the fix-point. Fragments evaluate over their own edge copies, offers are combined inside a fragment first and then across
-    fragments, and only values that changed are sent on in the next superstep."""
+    fragments, and only values that changed are sent on in the next superstep. Raises if ``max_iter`` supersteps don't reach the fix-point."""
     weight = pl.graph.edges.select("src", "dst", "weight")
     edges = pl.placed.join(weight, ["src", "dst"])
     if program.symmetric or not pl.graph.directed:
@@ -263,7 +336,9 @@ def run_bsp(program: BspProgram, pl: Placement, max_iter: int = 100) -> BspResul
             break
         sent += n
         active = new.where("changed").select("vid", "value")
-    return BspResult(program.gather(state), step, sent)
+    else:
+        raise RuntimeError(f"no fix-point after {max_iter} supersteps")
+    return BspResult(program.gather(state), step, sent, 16 * sent)
 
 
 def program_value(program: BspProgram) -> Column:
@@ -332,14 +407,14 @@ def check_monotone(program: Callable[[DataFrame], DataFrame], edges: DataFrame,
 # --- further programs ------------------------------------------------------------------------------------------------
 
 
-def minimum_spanning_forest(g: PropertyGraph, max_rounds: int = 40) -> DataFrame:
+def minimum_spanning_forest(g: PropertyGraph) -> DataFrame:
     """src, dst, weight of a minimum spanning forest of the undirected graph: in each round every class takes its cheapest outgoing edge (ties by weight, src, dst)."""
     from ..algos.components import connected_components
 
     e = cut(g.edges.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), "weight").groupBy("src", "dst").agg(F.min("weight").alias("weight")))
     label = cut(e.select(F.explode(F.array("src", "dst")).alias("vid")).distinct().select("vid", F.col("vid").alias("c")))
     tree: DataFrame | None = None
-    for _ in range(max_rounds):
+    while True:
         cross = e.join(label.toDF("src", "cs"), "src").join(label.toDF("dst", "cd"), "dst").where("cs <> cd")
         pick = F.struct("weight", "src", "dst", "cs", "cd")
         best = cut(cross.select(F.explode(F.array("cs", "cd")).alias("c"), pick.alias("p")).groupBy("c").agg(F.min("p").alias("p")).select("p.*").distinct())
@@ -352,12 +427,12 @@ def minimum_spanning_forest(g: PropertyGraph, max_rounds: int = 40) -> DataFrame
     return (tree if tree is not None else e.limit(0)).distinct()
 
 
-def simulate(pattern: list[tuple[str, str]], g: PropertyGraph, labels: DataFrame, pattern_labels: dict[str, str], max_rounds: int = 50) -> DataFrame:
+def simulate(pattern: list[tuple[str, str]], g: PropertyGraph, labels: DataFrame, pattern_labels: dict[str, str]) -> DataFrame:
     """The largest graph simulation: (q, vid) such that labels agree and every pattern edge q -> q2 has an edge vid -> a match of q2."""
     spark = g.edges.sparkSession
     match = cut(labels.join(F.broadcast(spark.createDataFrame(list(pattern_labels.items()), "q string, label string")), "label").select("q", "vid"))
     size = match.count()
-    for _ in range(max_rounds):
+    while True:
         for q, q2 in pattern:
             ok = g.edges.join(match.where(F.col("q") == q2).select(F.col("vid").alias("dst")), "dst").select(F.col("src").alias("vid")).distinct()
             keep = match.where(F.col("q") == q).join(ok, "vid", "left_semi")
@@ -370,9 +445,16 @@ def simulate(pattern: list[tuple[str, str]], g: PropertyGraph, labels: DataFrame
     return match
 
 
-def match_pattern(edges: DataFrame, pattern: str) -> DataFrame:
-    """Embeddings of a small pattern by joins: ``path3`` a->b->c, ``star3`` a centre with three larger-by-order targets, ``square`` a-b-c-d, each once."""
+def match_pattern(edges: DataFrame, pattern: str, labels: DataFrame | None = None, want: tuple[str, str, str] = ()) -> DataFrame:
+    """Embeddings of a small pattern by joins: ``path3`` a->b->c, ``star3`` a centre with three larger-by-order targets, ``square`` a-b-c-d, each once;
+    ``triangle`` a-b-c with the labels ``want`` of (vid, label), each assignment of vertices to a, b, c that agrees."""
     e = edges.select("src", "dst")
+    if pattern == "triangle":
+        u = e.unionByName(e.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).where("src <> dst").distinct()
+        of = lambda c, x: labels.where(F.col("label") == x).select(F.col("vid").alias(c))
+        ab = u.toDF("a", "b").join(of("a", want[0]), "a", "left_semi").join(of("b", want[1]), "b", "left_semi")
+        bc = u.toDF("b", "c").join(of("c", want[2]), "c", "left_semi")
+        return ab.join(bc, "b").where("a <> c").join(u.toDF("a", "c"), ["a", "c"], "left_semi").select("a", "b", "c")
     if pattern == "path3":
         return e.alias("x").join(e.alias("y"), F.col("x.dst") == F.col("y.src")).where("x.src <> y.dst").select(F.col("x.src").alias("a"), F.col("x.dst").alias("b"), F.col("y.dst").alias("c"))
     if pattern == "star3":

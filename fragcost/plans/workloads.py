@@ -194,22 +194,32 @@ def _(s, d):
     return _rows(s, rows)
 
 
+#: Graphs that a program is run on to learn its costs. Triangles are left out of those whose hubs alone would make billions of wedges at the larger scales.
+TRAINING = {"cn": ("purchase", "follow", "userkey", "nav", "reply", "schema", "powerlaw"), "tc": ("follow", "userkey", "nav", "reply", "powerlaw"), "pr": ("purchase", "follow", "userkey", "nav", "reply", "schema", "powerlaw")}
+
+
+def training_runs(s: SparkSession, d: str, program: str) -> list[tuple[str, Placement]]:
+    """Ten placements, half of them edge-cuts, half vertex-cuts, in turn over the program's graphs."""
+    graphs = {k: _graph(s, d, k) for k in TRAINING[program]}
+    names = [TRAINING[program][i % len(graphs)] for i in range(10)]
+    return [(f"{i}/{name}", (B.edge_cut_hash if (i + i // len(graphs)) % 2 == 0 else B.vertex_cut_hash)(graphs[name], 8).cut()) for i, name in enumerate(names)]
+
+
 @work("work_learning_table")
 def _(s, d):
-    """Held-out error and training time of the six functions, from runs over random partitions of the graphs."""
-    graphs = {k: _graph(s, d, k) for k in ("purchase", "powerlaw", "follow", "nav")}
+    """Held-out error and training time of the six functions, from logs of runs over ten random placements."""
     out = None
-    for program in ("cn", "tc", "pr"):
+    for program in TRAINING:
+        samples = cut(L.collect(program, training_runs(s, d, program)))
         for kind in ("comp", "comm"):
-            row = L.learn(program, graphs, kind)[1]
+            row = L.learn(program, {}, kind, samples=samples)[1]
             out = row if out is None else out.unionByName(row)
     return cut(out)
 
 
 @work("work_training_samples")
 def _(s, d):
-    runs = L.training_plan({k: _graph(s, d, k) for k in ("purchase", "follow", "userkey", "nav", "reply")})
-    train, test = L.split(cut(L.collect_comp("cn", runs)))
+    train, test = L.split(cut(L.collect_comp("cn", training_runs(s, d, "cn"))))
     return _rows(s, [{"train": train.count(), "test": test.count()}])
 
 
