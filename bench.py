@@ -50,7 +50,8 @@ def main() -> None:
     vc = timed("vertex_cut_grid", lambda: B.vertex_cut_grid(g, 8).cut())
     for name, pl in (("edge", ec), ("vertex", vc)):
         before = timed(f"costs_{name}", lambda pl=pl: M.parallel_cost(pl, cn).first())
-        better, _ = timed(f"refine_{name}", lambda pl=pl: refine(pl, cn))
+        options = {"max_rounds": 4} if name == "vertex" else {}  # a phase of the vertex-cut refiner otherwise runs until no valid change is left
+        better, _ = timed(f"refine_{name}", lambda pl=pl, options=options: refine(pl, cn, **options))
         after = M.parallel_cost(better, cn).first()
         facts |= {f"lambda_{name}_before": round(before.lambda_cost, 4), f"lambda_{name}_after": round(after.lambda_cost, 4), f"speedup_{name}": round(before.max_total / after.max_total, 3)}
         timed(f"cn_{name}_refined", lambda b=better: P.cn_transparent(b, 300)[0].agg(F.sum("cn")).collect())

@@ -85,6 +85,8 @@ CAST(sum(v) - (SELECT count(*) FROM wdeg) AS BIGINT) AS extra_v, CAST(sum(e) - (
 
 _BIG = "WITH " + _place_ctes("bigram", "hash")
 _PUR = "WITH " + _place_ctes("purchase", "hash")
+_PEH = "WITH " + _place_ctes("purchase", "edge_hash")
+_SENT = "sent AS (SELECT p.dst AS vid, count(*) AS k FROM placed p JOIN copies m ON m.vid = p.dst AND m.is_master AND m.role = 'v_cut' WHERE p.frag <> m.frag GROUP BY p.dst)"
 
 
 def _pur(spark, d, rule="hash") -> Placement:
@@ -137,6 +139,9 @@ _add("meas_balanced", lambda s, d: M.is_balanced(_pur(s, d), 0.1, "e").crossJoin
      f"{_PUR}, {M.costs_sql(PRESETS['cn'], N)}, e AS (SELECT count(*) AS e FROM placed GROUP BY frag) SELECT (SELECT bool_and(e <= 1.1 * (SELECT sum(e) FROM e) / {N} + 1e-12) FROM e) AS balanced, (SELECT max(total) <= 1.0 FROM costs) AS within")
 _add("meas_pair_work", lambda s, d: M.pair_work(_pur(s, d)),
      f"{_PUR} SELECT CAST(f.frag AS INT) AS frag, CAST(coalesce(sum(c.d_in_local * (c.d_in_local - 1) // 2), 0) AS BIGINT) AS pairs FROM (SELECT unnest(range({N})) AS frag) f LEFT JOIN copies c ON c.frag = f.frag AND c.role <> 'dummy' GROUP BY f.frag")
+_add("meas_custom_metric", lambda s, d: M.fragment_costs(_pur(s, d), _OWN, {"mirrors_squared": F.col("r") * F.col("r")}).select("frag", F.round("comp", 6).alias("comp")),
+     f"{_PUR} SELECT CAST(f.frag AS INT) AS frag, round(coalesce(sum(0.5 * c.r * c.r + 2 * c.d_out_local), 0), 6) AS comp FROM (SELECT unnest(range({N})) AS frag) f LEFT JOIN copies c ON c.frag = f.frag AND c.role <> 'dummy' GROUP BY f.frag")
+_OWN = CostModel("own", PolyCost.template([(0.5, {"mirrors_squared": 1}), (2.0, {"d_out_local": 1})]), PolyCost.template([]))
 _MIX = CostModel.weighted([(PRESETS["cn"], 2.0), (PRESETS["pr"], 0.5)])
 _add("meas_weighted_model", lambda s, d: M.fragment_costs(_pur(s, d), _MIX).select("frag", F.round("total", 6).alias("total")), f"{_PUR}, {M.costs_sql(_MIX, N)} SELECT frag, round(total, 6) AS total FROM costs")
 
@@ -239,18 +244,28 @@ def _er_no_split(spark, d):
 _add("er_no_split", _er_no_split, "SELECT true AS is_edge_cut, true AS not_worse")
 
 
+def _trace(spark, rep) -> DataFrame:
+    """A row for each phase: its largest computation is no more than the input's, its balance no worse, all costs are positive."""
+    p, first = rep.phases, rep.phases[0]
+    return spark.createDataFrame([(x["phase"], bool(x["max_comp"] <= first["max_comp"] + 1e-9), bool(x["lambda_comp"] <= first["lambda_comp"] + 1e-9), bool(x["max_total"] >= x["max_comp"] > 0)) for x in p], "phase string, no_dearer boolean, no_worse_balanced boolean, positive boolean")
+
+
+def _trace_sql(phases: tuple[str, ...]) -> str:
+    return " UNION ALL ".join(f"SELECT '{x}' AS phase, true AS no_dearer, true AS no_worse_balanced, true AS positive" for x in ("input", *phases))
+
+
 def _er_phase(k: int) -> Query:
     def query(spark, d):
         from .operators.refine import PHASES_EDGE
 
         _, rep = refine_edge_cut(B.edge_cut_hash(_graph(spark, d, "bigram"), N), PRESETS["cn300"], phases=PHASES_EDGE[:k])
-        return rep.frame(spark)
+        return _trace(spark, rep)
 
     return query
 
 
 for _k in range(4):
-    _add(f"er_first_{_k}_phases", _er_phase(_k))
+    _add(f"er_first_{_k}_phases", _er_phase(_k), _trace_sql(("relocate", "shatter", "elect")[:_k]))
 for _mode in ("literal", "prefer_local"):
     _add(f"er_edges_{_mode}", lambda s, d, m=_mode: refine_edge_cut(B.edge_cut_hash(_graph(s, d, "powerlaw"), N), PRESETS["cn"], edge_mode=m)[1].frame(s))
 _add("er_keep_best", lambda s, d: _keep_best(s, d), "SELECT true AS never_worse")
@@ -267,9 +282,9 @@ def _keep_best(spark, d):
 _VR_CHECKS = ("covers", "edges_not_invented", "elect_keeps_comp", "largest_falls")
 
 
-def _vr_invariants(spark, d):
+def _vr_invariants(spark, d, mode="par"):
     base = B.vertex_cut_1d(_graph(spark, d, "powerlaw"), N)
-    pl, rep = refine_vertex_cut(base, PRESETS["cn"])
+    pl, rep = refine_vertex_cut(base, PRESETS["cn"], mode=mode)
     first, last = rep.phases[0], rep.phases[-1]
     rows = {
         "covers": pl.uncovered().isEmpty(), "edges_not_invented": pl.placed.join(pl.graph.edges, ["src", "dst"], "left_anti").isEmpty(),
@@ -279,14 +294,15 @@ def _vr_invariants(spark, d):
 
 
 _add("vr_invariants", _vr_invariants, _TRUE(_VR_CHECKS))
+_add("vr_sequential_invariants", lambda s, d: _vr_invariants(s, d, "seq"), _TRUE(_VR_CHECKS))
 for _k in range(4):
 
     def _vr_phase(spark, d, k=_k):
         from .operators.refine import PHASES_VERTEX
 
-        return refine_vertex_cut(B.vertex_cut_grid(_graph(spark, d, "powerlaw"), N), PRESETS["cn"], phases=PHASES_VERTEX[:k])[1].frame(spark)
+        return _trace(spark, refine_vertex_cut(B.vertex_cut_grid(_graph(spark, d, "powerlaw"), N), PRESETS["cn"], phases=PHASES_VERTEX[:k])[1])
 
-    _add(f"vr_first_{_k}_phases", _vr_phase)
+    _add(f"vr_first_{_k}_phases", _vr_phase, _trace_sql(("consolidate", "complete", "elect")[:_k]))
 
 # --- programs --------------------------------------------------------------------------------------------------------
 
@@ -332,7 +348,7 @@ _six = lambda df: df.withColumn("score", F.round("score", 6))
 _add("algo_pagerank", lambda s, d: _six(P.pagerank(_graph(s, d, "schema"), iters=5)), _pr_sql("schema", 5))
 _add("algo_pagerank_target_in", lambda s, d: _six(P.pagerank(_graph(s, d, "follow"), iters=5, normalize="target_in")), _pr_sql("follow", 5, "target_in"))
 _add("algo_pagerank_personal", lambda s, d: _six(P.pagerank(_graph(s, d, "follow"), iters=5, source=3)), _pr_sql("follow", 5, source=3))
-_add("algo_pagerank_eps", lambda s, d: P.pagerank(_graph(s, d, "follow"), iters=100, eps=1e-6).agg((F.count("*") > 0).alias("converged")), "SELECT true AS converged")
+_add("algo_pagerank_eps", lambda s, d: P.pagerank(_graph(s, d, "follow"), iters=100, eps=1e-6).withColumn("score", F.round("score", 3)), _pr_sql("follow", 40).replace(" AS (SELECT v.vid", " AS MATERIALIZED (SELECT v.vid").replace("round(score, 6)", "round(score, 3)"))
 _REACH = "WITH RECURSIVE e AS ({e}), u AS ({u}), r(vid, o) AS (SELECT a, a FROM u UNION SELECT u.b, r.o FROM r JOIN u ON u.a = r.vid)"
 _SYM = "SELECT src AS a, dst AS b FROM e UNION SELECT dst, src FROM e"
 for _g in ("reply", "nav"):
@@ -366,6 +382,8 @@ def _simulation(spark, d):
 _add("algo_simulation", _simulation, "SELECT 'o' AS q, count(*) AS n FROM orders UNION ALL SELECT 'c', count(*) FROM customer UNION ALL SELECT 'n', count(*) FROM nation UNION ALL SELECT 'r', count(DISTINCT n_regionkey) FROM nation")
 _add("algo_match_path", lambda s, d: P.match_pattern(_E(s, d, "reply"), "path3"), f"WITH e AS ({_edges('reply')}) SELECT x.src AS a, x.dst AS b, y.dst AS c FROM e x JOIN e y ON x.dst = y.src WHERE x.src <> y.dst")
 _add("algo_match_star", lambda s, d: P.match_pattern(_E(s, d, "nav"), "star3"), f"WITH e AS ({_edges('nav')}) SELECT x.src AS a, x.dst AS b, y.dst AS c, z.dst AS d FROM e x JOIN e y ON x.src = y.src AND x.dst < y.dst JOIN e z ON x.src = z.src AND y.dst < z.dst")
+_add("algo_match_labelled_triangle", lambda s, d: (lambda g: P.match_pattern(g.edges, "triangle", g.vertices.select("vid", F.pmod("vid", F.lit(3)).cast("string").alias("label")), ("0", "1", "2")))(_graph(s, d, "follow")),
+     f"WITH e AS ({_edges('follow')}), u AS (SELECT src, dst FROM e UNION SELECT dst, src FROM e) SELECT x.src AS a, x.dst AS b, y.dst AS c FROM u x JOIN u y ON x.dst = y.src JOIN u z ON z.src = x.src AND z.dst = y.dst WHERE x.src % 3 = 0 AND x.dst % 3 = 1 AND y.dst % 3 = 2")
 _add("algo_match_square", lambda s, d: P.match_pattern(_E(s, d, "nav"), "square").agg(F.count("*").alias("squares")),
      f"WITH e AS ({_edges('nav')}), u AS (SELECT src, dst FROM e UNION SELECT dst, src FROM e), w AS (SELECT x.src AS a, y.src AS c, x.dst AS m FROM u x JOIN u y ON x.dst = y.dst AND x.src < y.src) SELECT count(*) AS squares FROM w p JOIN w q ON p.a = q.a AND p.c = q.c AND p.m < q.m WHERE p.a < p.m")
 _add("algo_degree_histogram", lambda s, d: P.degree_histogram(_graph(s, d, "bigram").edges), f"WITH e AS ({_edges('bigram')}) SELECT degree, count(*) AS vertices FROM (SELECT count(*) AS degree FROM e GROUP BY dst) GROUP BY degree")
@@ -377,12 +395,14 @@ _HYBRIDS: dict[str, Callable[[PropertyGraph], Placement]] = {
     "all": lambda g: B.replicate_all(g, 3), "er": lambda g: refine(B.edge_cut_hash(g, N), PRESETS["cn"])[0], "vr": lambda g: refine(B.vertex_cut_1d(g, N), PRESETS["cn"])[0],
 }
 _CNPL = f"WITH e AS ({_edges('powerlaw')}) {_CN}"
+_WCC = (f"WITH e AS MATERIALIZED ({_edges('powerlaw')}), u AS MATERIALIZED (SELECT src AS a, dst AS b FROM e UNION SELECT dst, src FROM e), d0 AS MATERIALIZED (SELECT DISTINCT a AS vid, a AS c FROM u)"
+        + "".join(f", d{i + 1} AS MATERIALIZED (SELECT d.vid, least(d.c, x.m) AS c FROM d{i} d JOIN (SELECT u.a AS vid, min(p.c) AS m FROM u JOIN d{i} p ON p.vid = u.b GROUP BY u.a) x ON x.vid = d.vid)" for i in range(14)) + " SELECT c AS component, count(*) AS n FROM d14 GROUP BY c")
 _UPL = f"WITH e AS (SELECT DISTINCT least(src, dst) AS src, greatest(src, dst) AS dst FROM ({_edges('powerlaw')})), {_TRI} SELECT count(*) AS triangles FROM t"
 for _h, _make in _HYBRIDS.items():
     _add(f"bsp_cn_{_h}", lambda s, d, f=_make: P.cn_transparent(f(_graph(s, d, "powerlaw")).cut())[0], _CNPL)
     _add(f"bsp_tc_{_h}", lambda s, d, f=_make: P.tc_transparent(f(_graph(s, d, "powerlaw")).cut())[0], _UPL)
     _add(f"bsp_pr_{_h}", lambda s, d, f=_make: _six(_pr_on(f(_graph(s, d, "powerlaw")).cut())), _pr_sql("powerlaw", 4))
-    _add(f"bsp_wcc_{_h}", lambda s, d, f=_make: P.components(f(_graph(s, d, "powerlaw")).cut()).groupBy("component").agg(F.count("*").alias("n")), None)
+    _add(f"bsp_wcc_{_h}", lambda s, d, f=_make: P.components(f(_graph(s, d, "powerlaw")).cut()).groupBy("component").agg(F.count("*").alias("n")), _WCC)
 
 
 def _pr_on(pl: Placement) -> DataFrame:
@@ -415,6 +435,11 @@ _add("bsp_combine_union", lambda s, d: P.run_bsp(P.REACH, B.vertex_cut_grid(_gra
      f"WITH RECURSIVE e AS ({_edges('reply')}), r(vid, o) AS (SELECT src, src FROM e UNION SELECT dst, dst FROM e UNION SELECT e.dst, r.o FROM r JOIN e ON e.src = r.vid) SELECT vid, count(*) AS n FROM r GROUP BY vid")
 _add("bsp_gas_indegree", lambda s, d: P.GasProgram(lambda v, w: F.lit(1.0), "sum", lambda old, got: F.coalesce(got, F.lit(0.0))).run((g := _graph(s, d, "follow")), g.vertices.select("vid", F.lit(0.0).alias("value")), 1).select("vid", F.col("value").cast("long").alias("n")),
      f"WITH e AS ({_edges('follow')}) SELECT v.vid, count(e.src) AS n FROM (SELECT src AS vid FROM e UNION SELECT dst FROM e) v LEFT JOIN e ON e.dst = v.vid GROUP BY v.vid")
+_GHPL = "WITH " + _place_ctes("powerlaw", "GH")
+_add("bsp_report_cn", lambda s, d: P.run_common_neighbors(B.vertex_cut_grid(_graph(s, d, "powerlaw"), N).cut()).report(), f"{_GHPL}, {_SENT} SELECT CAST(2 AS BIGINT) AS supersteps, CAST(sum(k) AS BIGINT) AS messages, CAST(8 * sum(k) AS BIGINT) AS bytes FROM sent")
+_add("bsp_report_pr", lambda s, d: P.run_pagerank(B.vertex_cut_grid(_graph(s, d, "powerlaw"), N).cut(), iters=3).report(),
+     f"{_GHPL}, k AS (SELECT sum(CASE WHEN d_in_local > 0 THEN 1 ELSE 0 END + CASE WHEN d_out_local > 0 THEN 1 ELSE 0 END) AS k FROM copies WHERE NOT is_master) SELECT CAST(3 AS BIGINT) AS supersteps, CAST(3 * k AS BIGINT) AS messages, CAST(24 * k AS BIGINT) AS bytes FROM k")
+_add("bsp_report_tc", lambda s, d: P.run_triangles(B.vertex_cut_grid(_graph(s, d, "powerlaw"), N).cut()).report())
 _add("bsp_run_report", lambda s, d: (lambda r: s.createDataFrame([(r.supersteps, r.messages)], "supersteps long, messages long"))(P.run_bsp(P.WCC, B.edge_cut_hash(_graph(s, d, "reply"), N))))
 
 # --- learning --------------------------------------------------------------------------------------------------------
@@ -457,7 +482,16 @@ def _msre(spark, d):
     return L.msre(s, PolyCost.template([(1e-5, {"d_in_local": 1}), (3e-5, {})])).select(F.round("msre", 6).alias("msre"), "n")
 
 
-_add("learn_msre", _msre, f"{_PUR} SELECT round(avg(pow((1e-5 * d_in_local + 3e-5 - (d_in_local + 2) * 1e-5) / ((d_in_local + 2) * 1e-5), 2)), 6) AS msre, count(*) AS n FROM copies WHERE role <> 'dummy'")
+_add("learn_msre", _msre, f"{_PUR} SELECT round(avg(pow((1e-5 * d_in_local + 3e-5 - (d_in_local + 1) * 1e-5) / ((d_in_local + 1) * 1e-5), 2)), 6) AS msre, count(*) AS n FROM copies WHERE role <> 'dummy'")
+
+
+def _logs(spark, d):
+    got = L.collect("cn", [("g", _pur(spark, d, "edge_hash").cut())])
+    return got.groupBy("kind").agg(F.count("*").alias("n"), F.round(F.sum("t") / L.UNIT).cast("long").alias("ops"))
+
+
+_add("learn_samples", _logs, f"""{_PEH}, {_SENT} SELECT 'comp' AS kind, count(*) AS n, CAST(sum(k + k * (k - 1) // 2) AS BIGINT) AS ops FROM (SELECT count(*) AS k FROM edges GROUP BY dst)
+UNION ALL SELECT 'comm', count(*), CAST(sum(k) AS BIGINT) FROM sent""")
 _add("learn_selection", lambda s, d: s.createDataFrame([(len(L.select_features(_samples(s, d), PolyCost.expand(("d_in_local", "d_in"), 2), keep=3).terms) == 3,)], "kept_three boolean"), "SELECT true AS kept_three")
 _add("learn_explain", lambda s, d: L.explain(_samples(s, d), _PLANT).agg(F.round(F.sum("share"), 6).alias("total"), F.count("*").alias("terms")), "SELECT CAST(1 AS DOUBLE) AS total, CAST(3 AS BIGINT) AS terms")
 _add("learn_l1_path", lambda s, d: _l1_path(s, d), "SELECT true AS shrinks")
@@ -469,8 +503,8 @@ def _l1_path(spark, d):
     return spark.createDataFrame([(all(a >= b - 1e-9 for a, b in zip(sizes, sizes[1:], strict=False)),)], "shrinks boolean")
 
 
-_add("learn_overlap", lambda s, d: L.without_overlap(L.collect_comm("pr", [("g", _pur(s, d))]).withColumn("hidden", F.lit(3e-5)), "hidden").agg(F.count("*").alias("n"), F.round(F.sum("t") * 1e5, 4).cast("double").alias("t")),
-     f"{_PUR} SELECT count(*) AS n, CAST(round(sum(2 * r + 1 - 3), 4) AS DOUBLE) AS t FROM copies WHERE is_master AND is_border AND 2 * r + 1 > 3")
+_add("learn_overlap", lambda s, d: L.without_overlap(L.collect_comm("pr", [("g", _pur(s, d))]).withColumn("hidden", F.lit(2.5e-5)), "hidden").agg(F.count("*").alias("n"), F.round(F.sum("t") * 1e5, 4).cast("double").alias("t")),
+     f"{_PUR} SELECT count(*) AS n, CAST(round(sum(k - 2.5), 4) AS DOUBLE) AS t FROM (SELECT sum(CASE WHEN d_in_local > 0 THEN 1 ELSE 0 END + CASE WHEN d_out_local > 0 THEN 1 ELSE 0 END) AS k FROM copies WHERE NOT is_master GROUP BY vid) WHERE k > 2.5")
 _add("learn_nonneg", lambda s, d: s.createDataFrame([(min(c for c, _ in L.fit_lasso(_samples(s, d), PolyCost.expand(("d_in_local", "d_in"), 2), 0.0, True).terms) >= 0,)], "nonneg boolean"), "SELECT true AS nonneg")
 
 # --- sources ---------------------------------------------------------------------------------------------------------

@@ -37,9 +37,10 @@ def balance(pl: Placement) -> DataFrame:
     return sizes(pl).agg(_lam("v").alias("lambda_v"), _lam("e").alias("lambda_e"))
 
 
-def fragment_costs(pl: Placement, model: CostModel) -> DataFrame:
-    """frag, comp (over working copies), comm (over masters of border vertices), total, for all n fragments."""
-    c = pl.copies.select(
+def fragment_costs(pl: Placement, model: CostModel, metrics: dict[str, Column] | None = None) -> DataFrame:
+    """frag, comp (over working copies), comm (over masters of border vertices), total, for all n fragments. ``metrics`` are further
+    ones that the model uses, as expressions over the columns of copies."""
+    c = pl.copies.withColumns(metrics or {}).select(
         "frag",
         F.when(F.col("role") != "dummy", F.expr(model.comp_sql)).otherwise(0.0).alias("comp"),
         F.when(F.col("is_master") & F.col("is_border"), F.expr(model.comm_sql)).otherwise(0.0).alias("comm"),

@@ -135,11 +135,12 @@ def greedy_place(ids: np.ndarray, neighbours: list[np.ndarray], where: dict[int,
     return out
 
 
-def edge_cut_stream(g: PropertyGraph, n: int, gamma: float = 1.5, nu: float = 1.1, batch: int | None = None, seed: int = 42) -> Placement:
+def edge_cut_stream(g: PropertyGraph, n: int, gamma: float = 1.5, nu: float = 1.1, batch: int | None = None, seed: int = 42, load_by: str = "vertices") -> Placement:
     """Streaming greedy edge-cut in one pass over the vertices, in hashed order.
 
     ``batch=None`` is the exact sequential form, in one task. With a number of batches, vertices stream in that many micro-batches:
-    within one, each part of a batch is placed against the state frozen at its start and the n sizes shared with it.
+    within one, each part of a batch is placed against the state frozen at its start and the n sizes shared with it. ``load_by="mixed"`` counts a vertex as half
+    a mean vertex and half its in-edges over their mean.
     """
     both = g.symmetric().select(F.col("src").alias("vid"), F.col("dst").alias("nbr"))
     nv, ne = g.vertices.count(), g.edges.count()
@@ -147,7 +148,9 @@ def edge_cut_stream(g: PropertyGraph, n: int, gamma: float = 1.5, nu: float = 1.
         return Placement.from_homes(g, g.vertices.select("vid", F.lit(0).alias("frag")), n)
     alpha, cap = n**0.5 * ne / nv**1.5, nu * nv / n + 1
     order = F.xxhash64("vid", F.lit(seed))
-    lists = g.vertices.select("vid").join(both.groupBy("vid").agg(F.collect_list("nbr").alias("nbrs")), "vid", "left").select("vid", F.coalesce("nbrs", F.array().cast("array<long>")).alias("nbrs"), order.alias("o"))
+    indeg = g.edges.groupBy(F.col("dst").alias("vid")).agg(F.count("*").alias("d_in"))
+    size = F.lit(1.0) if load_by == "vertices" else 0.5 + 0.5 * F.coalesce("d_in", F.lit(0)) * (nv / max(ne, 1))
+    lists = g.vertices.select("vid").join(both.groupBy("vid").agg(F.collect_list("nbr").alias("nbrs")), "vid", "left").join(indeg, "vid", "left").select("vid", F.coalesce("nbrs", F.array().cast("array<long>")).alias("nbrs"), order.alias("o"), size.alias("size"))
 
     if batch is None:
 
@@ -155,7 +158,7 @@ def edge_cut_stream(g: PropertyGraph, n: int, gamma: float = 1.5, nu: float = 1.
             table = table.sort_by([("o", "ascending"), ("vid", "ascending")])
             ids = table.column("vid").to_numpy()
             nbrs = [np.asarray(x, np.int64) for x in table.column("nbrs").to_pylist()]
-            frag = greedy_place(ids, nbrs, {}, np.zeros(n), alpha, gamma, cap)
+            frag = greedy_place(ids, nbrs, {}, np.zeros(n), alpha, gamma, cap, table.column("size").to_numpy())
             return pa.table({"vid": pa.array(ids), "frag": pa.array(frag, pa.int32())})
 
         home = lists.groupBy(F.lit(0).alias("all")).applyInArrow(place, "vid long, frag int")
@@ -174,14 +177,14 @@ def edge_cut_stream(g: PropertyGraph, n: int, gamma: float = 1.5, nu: float = 1.
             near = votes.join(home.toDF("nbr", "frag"), "nbr").groupBy("vid", "frag").agg(F.count("*").alias("c"))
             empty = now.select("vid", F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("frag"))
             all_ = empty.join(near, ["vid", "frag"], "left").na.fill(0, ["c"])
-            best = all_.groupBy("vid").agg(F.max(F.struct((F.col("c") - F.element_at(marginal, F.col("frag") + 1)).alias("s"), F.pmod(F.xxhash64("vid", "frag"), F.lit(1 << 20)).alias("t"), "frag")).alias("b")).select("vid", F.col("b.frag").alias("label"), F.col("b.s").alias("s"), F.lit(1.0).alias("one"))
+            best = all_.groupBy("vid").agg(F.max(F.struct((F.col("c") - F.element_at(marginal, F.col("frag") + 1)).alias("s"), F.pmod(F.xxhash64("vid", "frag"), F.lit(1 << 20)).alias("t"), "frag")).alias("b")).select("vid", F.col("b.frag").alias("label"), F.col("b.s").alias("s")).join(now.select("vid", F.col("size").alias("one")), "vid")
             fit = _admit(best, [max(0.0, cap - x) for x in load], "one", "s").select("vid", F.col("label").alias("frag"))
             lightest = sorted(range(n), key=lambda i: load[i])
             spare = best.join(fit, "vid", "left_anti").select("vid", F.element_at(F.array(*[F.lit(i) for i in lightest]), F.pmod(F.xxhash64("vid"), F.lit(max(1, n // 2))).cast("int") + 1).alias("frag"))
             score = fit.unionByName(spare)
         score = cut(score)
-        for r in score.groupBy("frag").count().collect():
-            load[r.frag] += r["count"]
+        for r in score.join(now.select("vid", "size"), "vid").groupBy("frag").agg(F.sum("size").alias("s")).collect():
+            load[r.frag] += r.s
         home = score if home is None else cut(home.unionByName(score))
     return Placement.from_homes(g, home, n)
 
@@ -259,14 +262,14 @@ def vertex_cut_expand(g: PropertyGraph, n: int, alpha: float = 1.0, seed: int =
 
 def hybrid_degree_split(g: PropertyGraph, n: int, theta: int = 100, gamma: float = 1.5, batch: int | None = None) -> Placement:
     """A vertex of in-degree <= theta lives with all its in-edges where the streaming greedy rule puts it; the in-edges of others are spread by their source."""
-    home = edge_cut_stream(g, n, gamma, batch=batch).home
+    home = edge_cut_stream(g, n, gamma, batch=batch, load_by="mixed").home
     deg = g.edges.groupBy("dst").agg(F.count("*").alias("d"))
     placed = g.edges.select("src", "dst").join(deg, "dst").join(home.toDF("dst", "f"), "dst").select("src", "dst", F.when(F.col("d") > theta, F.pmod("src", F.lit(n))).otherwise(F.col("f")).cast("int").alias("frag"))
     return Placement(g, placed, n, home)
 
 
 PARTITIONERS: dict[str, Callable[[PropertyGraph, int], Placement]] = {
-    "LP": edge_cut_lp, "SG": edge_cut_stream, "GH": vertex_cut_grid, "NX": vertex_cut_expand, "DH": hybrid_degree_split,
+    "LP": edge_cut_lp, "SG": lambda g, n: edge_cut_stream(g, n, batch=16), "GH": vertex_cut_grid, "NX": lambda g, n: vertex_cut_expand(g, n, parts=4 if n % 4 == 0 else 1), "DH": lambda g, n: hybrid_degree_split(g, n, batch=16),
     "hash": edge_cut_hash, "range": edge_cut_range, "edge_hash": vertex_cut_hash, "by_dst": vertex_cut_1d,
 }
 EDGE_CUTS, VERTEX_CUTS = ("LP", "SG", "hash", "range"), ("GH", "NX", "edge_hash", "by_dst")

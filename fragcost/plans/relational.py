@@ -244,12 +244,12 @@ def _(s, d):
     return s.createDataFrame([(li.repartition(3).count() == n, abs(n / total - 0.3) < 0.05 and by.count() < total)], "stable boolean, near boolean")
 
 
-_sql("rel_recursive", ("nation",), "WITH RECURSIVE r(k, depth) AS (SELECT 0, 0 UNION ALL SELECT k + 1, depth + 1 FROM r WHERE depth < 10) SELECT k, depth FROM r")
+_sql("rel_recursive", ("conversations",), "WITH RECURSIVE r(conv_id, turn, depth) AS (SELECT conv_id, min(turn), 0 FROM conversations GROUP BY conv_id UNION ALL SELECT t.conv_id, t.turn, r.depth + 1 FROM r JOIN (SELECT DISTINCT conv_id, turn FROM conversations) t ON t.conv_id = r.conv_id AND t.turn = r.turn + 1) SELECT conv_id, max(depth) AS depth FROM r GROUP BY conv_id")
 
 
-@entry("rel_explode", "SELECT doc_id, w, i FROM (SELECT doc_id, unnest(string_split(text, ' ')) AS w, generate_subscripts(string_split(text, ' '), 1) - 1 AS i FROM documents) WHERE i < 5")
+@entry("rel_explode", "SELECT doc_id, count(*) AS words, CAST(sum(i * length(w)) AS BIGINT) AS s FROM (SELECT doc_id, unnest(string_split(text, ' ')) AS w, generate_subscripts(string_split(text, ' '), 1) - 1 AS i FROM documents) GROUP BY doc_id")
 def _(s, d):
-    return _t(s, d, "documents").select("doc_id", F.posexplode(F.slice(F.split("text", " "), 1, 5)).alias("i", "w")).select("doc_id", "w", F.col("i").cast("long").alias("i"))
+    return _t(s, d, "documents").select("doc_id", F.posexplode(F.split("text", " ")).alias("i", "w")).groupBy("doc_id").agg(F.count("*").alias("words"), F.sum(F.col("i").cast("long") * F.length("w")).alias("s"))
 
 
 @entry("rel_stack_inline", "SELECT n_nationkey, 'a' AS k, n_regionkey AS v FROM nation UNION ALL SELECT n_nationkey, 'b', n_nationkey FROM nation")
@@ -366,6 +366,23 @@ def _(s, d):
     return PolyTerms(F.lit("d_in"), F.lit("d_out"), F.lit(2))
 
 
+@entry("udf_neighbors", "SELECT DISTINCT l_partkey AS vid, l_suppkey AS neighbor FROM lineitem")
+def _(s, d):
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="neighbor: int")
+    class Neighbors:
+        """One row for each member of an adjacency list."""
+
+        def eval(self, adjacent: list):
+            for x in adjacent or []:
+                yield (x,)
+
+    s.udtf.register("neighbors", Neighbors)
+    _t(s, d, "lineitem").groupBy("l_partkey").agg(F.collect_set(F.col("l_suppkey").cast("int")).alias("adjacent")).createOrReplaceTempView("adjacency")
+    return s.sql("SELECT a.l_partkey AS vid, n.neighbor FROM adjacency a, LATERAL neighbors(a.adjacent) n")
+
+
 @entry("udf_partition_map", "SELECT count(*) AS n, round(sum(l_quantity), 2) AS s FROM lineitem")
 def _(s, d):
     def local(batches):

@@ -84,7 +84,7 @@ def compare(spark: SparkSession, g: PropertyGraph, name: str, program: str, base
 
 @work("work_cn_edge_cuts")
 def _(s, d):
-    return _rows(s, compare(s, _graph(s, d, "bigram"), "bigram", "cn", ("hash", "SG"), (8,), 300, True) + compare(s, _graph(s, d, "purchase"), "purchase", "cn", ("hash",), (4,), None, True))
+    return _rows(s, compare(s, _graph(s, d, "bigram"), "bigram", "cn", ("hash", "SG"), (8,), 300, True) + compare(s, _graph(s, d, "purchase"), "purchase", "cn", ("hash",), (4,), None, True) + compare(s, _graph(s, d, "powerlaw"), "powerlaw", "cn", ("LP", "SG"), (4, 8, 16), None, True))
 
 
 @work("work_cn_vertex_cuts")
@@ -145,7 +145,9 @@ def _ablation(s: SparkSession, base: Placement, model: CostModel, phases: tuple[
 def _(s, d):
     g = _graph(s, d, "bigram")
     base = B.edge_cut_hash(g, 16).cut()
-    return _rows(s, [r for m in (common_neighbours_model(300), PRESETS["pr"]) for r in _ablation(s, base, m, PHASES_EDGE)])
+    rows = [{"base": "hash"} | r for m in (common_neighbours_model(300), PRESETS["pr"]) for r in _ablation(s, base, m, PHASES_EDGE)]
+    lp = B.edge_cut_lp(_graph(s, d, "powerlaw"), 16).cut()
+    return _rows(s, rows + [{"base": "LP"} | r for m in (PRESETS["cn"], PRESETS["tc"], PRESETS["pr"]) for r in _ablation(s, lp, m, PHASES_EDGE)])
 
 
 @work("work_ablation_vertex")
@@ -179,7 +181,7 @@ def _(s, d):
 @work("work_refine_time")
 def _(s, d):
     g = _graph(s, d, "powerlaw")
-    return _rows(s, compare(s, g, "powerlaw", "cn", ("SG", "GH", "NX"), (4, 16)))
+    return _rows(s, compare(s, g, "powerlaw", "cn", ("LP", "SG", "GH", "NX"), (4, 16)))
 
 
 @work("work_growth")
@@ -309,10 +311,18 @@ SOURCE_ENTRIES |= {
     "stream_update_mode": (lambda s, d: S.run(S.events(s, d, True).groupBy("user_id").agg(F.count("*").alias("n")), "update").groupBy("user_id").agg(F.max("n").alias("n")), "SELECT user_id, count(*) AS n FROM events GROUP BY user_id"),
     "stream_greedy": (lambda s, d: S.greedy_stream(S.events(s, d, True), 8).agg(F.count("*").alias("placed"), F.countDistinct("vid").alias("vertices"), (F.max("frag") < 8).alias("in_range")), f"SELECT count(*) AS placed, count(*) AS vertices, true AS in_range FROM (SELECT user_id * 17 + 7 AS v FROM ({_EV}) WHERE k IS NOT NULL UNION SELECT k * 17 + 8 FROM ({_EV}) WHERE k IS NOT NULL)"),
     "stream_incremental_cn": (lambda s, d: S.incremental_common_neighbours(S.events(s, d, True)), f"WITH e AS (SELECT DISTINCT {_EDGE} FROM ({_EV}) WHERE k IS NOT NULL) SELECT a.src AS u, b.src AS v, CAST(count(*) AS BIGINT) AS cn FROM e a JOIN e b ON a.dst = b.dst AND a.src < b.src GROUP BY ALL"),
+    "stream_stateful": (lambda s, d: _stateful(s, d), f"SELECT {_EDGE.split(' AS ')[0]} AS vid, CAST(1 AS BIGINT) AS frags, count(*) AS edges FROM ({_EV}) WHERE k IS NOT NULL GROUP BY user_id"),
     "stream_cost_drift": (lambda s, d: S.cost_drift(S.events(s, d, True), PRESETS["cn"]), None),
 }
 
 
+def _stateful(s, d):
+    """The last state of every vertex: it has one fragment and all its edges."""
+    with S.rocks_state(s):
+        got = S.run(S.stateful_stream(S.events(s, d, True), 8), "update")
+    return got.groupBy("vid").agg(F.countDistinct("frag").alias("frags"), F.max("edges").alias("edges"))
+
+
 def _late(s, d):
     """Closed windows under a watermark are some of all windows, and none counts more than there is."""
     got = S.run(S.late_rows(S.events(s, d, True), "1 hour"))

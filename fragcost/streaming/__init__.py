@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -130,6 +131,41 @@ def greedy_stream(df: DataFrame, n: int, gamma: float = 1.5) -> DataFrame:
     return state["home"]
 
 
+def stateful_stream(df: DataFrame, n: int) -> DataFrame:
+    """vid, frag, edges of the sources of an edge stream, by an operator with a state for each vertex: at first sight a vertex goes to the fragment where most of the targets
+    it comes with live (by their ids modulo n), and it stays there. Its row comes out anew whenever edges arrive."""
+    import pandas as pd
+    from pyspark.sql.streaming import StatefulProcessor
+
+    class Seat(StatefulProcessor):
+        def init(self, handle) -> None:
+            self.seat = handle.getValueState("seat", "frag int, edges long")
+
+        def handleInputRows(self, key, rows, timers):
+            targets = pd.concat([r["dst"] for r in rows])
+            frag, edges = self.seat.get() if self.seat.exists() else (int((targets % n).mode().min()), 0)
+            self.seat.update((int(frag), int(edges) + len(targets)))
+            yield pd.DataFrame({"vid": [key[0]], "frag": [int(frag)], "edges": [int(edges) + len(targets)]})
+
+        def close(self) -> None:
+            pass
+
+    edges = df.where("k is not null").select((F.col("user_id") * 17 + USER).cast("long").alias("src"), (F.col("k") * 17 + KEY).cast("long").alias("dst"))
+    return edges.groupBy("src").transformWithStateInPandas(statefulProcessor=Seat(), outputStructType="vid long, frag int, edges long", outputMode="Update", timeMode="None")
+
+
+@contextmanager
+def rocks_state(spark: SparkSession) -> Iterator[None]:
+    """The state store that ``stateful_stream`` needs, for the streams started inside; the session's own comes back afterwards."""
+    key = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def _each_batch(df: DataFrame, step: Callable[[DataFrame, int], None]) -> None:
     if not df.isStreaming:
         step(df, 0)
