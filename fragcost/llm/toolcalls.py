@@ -130,7 +130,7 @@ def link_calls(messages: DataFrame, schemas: dict[str, dict] | None = None) -> D
     call or result of an identifier already used in its conversation; the first by turn and item stands) or ``unnamed`` (no identifier). Order rows
     of a conversation by level, turn and item to run or replay them: a call comes after all calls that it refers to; one that
     refers to itself in a circle, or to such a call, has a null level. References to unknown calls
-    are errors. Levels take a round for each call of the longest chain. ``json`` is canonical: {"call":...,"id":...,"result":...}.
+    are errors of the call that stands. Repeated rows carry the level of their identifier. Levels take a round for each call of the longest chain. ``json`` is canonical: {"call":...,"id":...,"result":...}.
 
     Plain user turns must be of at least one character. A null text counts as empty, messages with a null conv_id form one conversation,
     those with a null turn come first; system messages and assistant messages that nothing asked for make orphans or no rows; repeated rows
@@ -193,11 +193,13 @@ def link_calls(messages: DataFrame, schemas: dict[str, dict] | None = None) -> D
                 break
             done = cut(done.unionByName(fresh))
         levels = waiting.join(done, call, "left").select(F.when(F.col("named"), F.col("talk")).alias("conv_id"), "call_id", F.coalesce("level", F.lit(-1)).alias("level"))
-    out = met.unionByName(rest)
-    for side in (missing, levels):
-        if side is not None:
-            extra = side.toDF("_c", "_i", side.columns[-1])
-            out = out.join(extra, F.col("conv_id").eqNullSafe(F.col("_c")) & (F.col("call_id") == F.col("_i")), "left").drop("_c", "_i")
+
+    def beside(rows: DataFrame, side: DataFrame) -> DataFrame:
+        extra = side.toDF("_c", "_i", side.columns[-1])
+        return rows.join(extra, F.col("conv_id").eqNullSafe(F.col("_c")) & (F.col("call_id") == F.col("_i")), "left").drop("_c", "_i")
+
+    out = beside(met, missing).unionByName(rest.withColumn("lost", F.lit(None).cast("array<string>")))
+    out = out if levels is None else beside(out, levels)
     level = F.coalesce("level", F.lit(0)) if levels is not None else F.lit(0)
     errors = F.concat("errors", F.coalesce("lost", F.array().cast("array<string>")))
     quoted = lambda c: F.coalesce(F.col(c), F.lit("null"))
