@@ -116,12 +116,11 @@ def cosupp(spark: SparkSession, d: str) -> PropertyGraph:
 
 
 def bigram(spark: SparkSession, d: str) -> PropertyGraph:
-    """word -> next word, a power law. Ids are ranks of the words in binary order."""
+    """word -> next word, a power law. Ids are ranks of the words in binary order. The texts are split once: every word begins one of the distinct pairs, the last of a text one without a next word."""
     words = _read(spark, d, "documents").where("text is not null").select(F.split("text", " ").alias("w"))
-    pairs = words.select(F.explode(F.arrays_zip(F.slice("w", 1, F.greatest(F.size("w") - 1, F.lit(0))).alias("a"), F.slice("w", 2, F.size("w")).alias("b"))).alias("p")).select("p.a", "p.b").where("a <> '' and b <> '' and a <> b").distinct()
-    tokens = words.select(F.explode("w").alias("k")).where("k <> ''")
-    ids = encode_vertices(tokens, "k")
-    edges = pairs.join(ids.toDF("a", "src"), "a").join(ids.toDF("b", "dst"), "b").select("src", "dst", F.lit(1.0).alias("weight"))
+    pairs = cut(words.select(F.explode(F.arrays_zip(F.col("w").alias("a"), F.slice("w", 2, F.size("w")).alias("b"))).alias("p")).select("p.a", "p.b").where("a <> ''").distinct())
+    ids = encode_vertices(pairs.select(F.col("a").alias("k")), "k")
+    edges = pairs.where("b <> '' and a <> b").join(ids.toDF("a", "src"), "a").join(ids.toDF("b", "dst"), "b").select("src", "dst", F.lit(1.0).alias("weight"))
     ends = edges.select(F.explode(F.array("src", "dst")).alias("vid")).distinct()
     return PropertyGraph(ids.join(ends, "vid").select("vid", F.lit("word").alias("vtype"), "key"), edges, True)
 
@@ -147,10 +146,17 @@ def knn(spark: SparkSession, d: str, k: int = 10) -> PropertyGraph:
 
 
 def follow(spark: SparkSession, d: str) -> PropertyGraph:
-    """user -> user of the next event of the same type, if another; the weight is the least gap in seconds."""
-    e = _read(spark, d, "events")
-    w = Window.partitionBy("event_type").orderBy("ts", "event_id")
-    nxt = e.select(F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst"), "ts", F.lead("ts").over(w).alias("t2"))
+    """user -> user of the next event of the same type, if another; the weight is the least gap in seconds.
+
+    Types are few, so events meet by type and hour; the last of an hour is followed by the first of the next hour that has any, found among one row for each type and hour.
+    """
+    e = _read(spark, d, "events").select("event_type", "event_id", "user_id", "ts", F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 3_600_000_000).alias("hour"))
+    w = Window.partitionBy("event_type", "hour").orderBy("ts", "event_id")
+    here = e.select("event_type", "hour", F.col("user_id").alias("src"), "ts", F.lead(F.struct("user_id", "ts")).over(w).alias("later"))
+    hours = e.groupBy("event_type", "hour").agg(F.min(F.struct("ts", "event_id", "user_id")).alias("head"))
+    over = hours.select(F.col("event_type").alias("k"), F.col("hour").alias("h"), F.lead("head").over(Window.partitionBy("event_type").orderBy("hour")).alias("head"))
+    met = here.join(over, F.col("event_type").eqNullSafe(F.col("k")) & F.col("hour").eqNullSafe(F.col("h")))
+    nxt = met.select("src", "ts", F.coalesce("later.user_id", "head.user_id").alias("dst"), F.coalesce("later.ts", "head.ts").alias("t2"))
     gap = F.timestamp_diff("MICROSECOND", F.col("ts"), F.col("t2")) / 1e6
     return PropertyGraph.of(nxt.where("dst is not null").select("src", "dst", gap.alias("weight")))
 

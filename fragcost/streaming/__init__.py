@@ -93,12 +93,13 @@ def placed_stream(df: DataFrame, home: DataFrame) -> DataFrame:
 
 
 def coactive(df: DataFrame, minutes: int = 2) -> DataFrame:
-    """Pairs of users with events of one type within some minutes: a stream-stream interval join."""
-    a = df.select(F.col("ts").alias("t1"), F.col("event_type").alias("y1"), F.col("user_id").alias("u"), F.col("event_id").alias("e1"))
-    b = df.select(F.col("ts").alias("t2"), F.col("event_type").alias("y2"), F.col("user_id").alias("v"), F.col("event_id").alias("e2"))
+    """Pairs of users with events of one type within some minutes: a stream-stream interval join, by type and stretch of that length, each first event in its own and the next one (types alone are few)."""
+    stretch = F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / (60_000_000 * minutes))
+    a = df.select(F.col("ts").alias("t1"), F.col("event_type").alias("y1"), F.col("user_id").alias("u"), F.col("event_id").alias("e1"), F.explode(F.array(stretch, stretch + 1)).alias("s1"))
+    b = df.select(F.col("ts").alias("t2"), F.col("event_type").alias("y2"), F.col("user_id").alias("v"), F.col("event_id").alias("e2"), stretch.alias("s2"))
     if df.isStreaming:
         a, b = a.withWatermark("t1", "1 hour"), b.withWatermark("t2", "1 hour")
-    near = (F.col("y1") == F.col("y2")) & (F.col("t2") > F.col("t1")) & (F.col("t2") <= F.col("t1") + F.expr(f"interval {minutes} minutes")) & (F.col("u") != F.col("v"))
+    near = (F.col("y1") == F.col("y2")) & (F.col("s1") == F.col("s2")) & (F.col("t2") > F.col("t1")) & (F.col("t2") <= F.col("t1") + F.expr(f"interval {minutes} minutes")) & (F.col("u") != F.col("v"))
     return a.join(b, near).select("e1", "e2", "u", "v")
 
 
