@@ -16,12 +16,13 @@ from ..sources.graphs import PropertyGraph
 
 
 class Placement:
-    """``n`` fragments of a graph. ``home`` may be missing (vertex-cuts) or cover some vertices (hybrids); ``masters`` overrides the default."""
+    """``n`` fragments of a graph. ``home`` may be missing (vertex-cuts) or cover some vertices (hybrids); ``masters`` overrides the default. ``distinct`` says that no row of ``placed`` repeats."""
 
-    def __init__(self, graph: PropertyGraph, placed: DataFrame, n: int, home: DataFrame | None = None, masters: DataFrame | None = None):
+    def __init__(self, graph: PropertyGraph, placed: DataFrame, n: int, home: DataFrame | None = None, masters: DataFrame | None = None, distinct: bool = False):
         self.graph, self.n, self.home, self.masters = graph, n, home, masters
-        self.kept = False
-        self.placed = placed.select("src", "dst", F.col("frag").cast("int").alias("frag")).distinct()
+        self.kept, self.unelected = False, None
+        placed = placed.select("src", "dst", F.col("frag").cast("int").alias("frag"))
+        self.placed = placed if distinct else placed.distinct()
 
     @staticmethod
     def from_edges(graph: PropertyGraph, assigned: DataFrame, n: int) -> Placement:
@@ -39,17 +40,29 @@ class Placement:
         placed = ends.select("src", "dst", F.explode(F.array_distinct(F.array("f1", "f2"))).alias("frag"))
         if edge_home is not None:
             placed = placed.unionByName(edge_home.select("src", "dst", F.col("frag").cast("int").alias("frag")))
-        return Placement(graph, placed, n, home)
+        return Placement(graph, placed, n, home, distinct=edge_home is None)  # an edge and the homes of its ends are there once
 
     def cut(self) -> Placement:
         """The same placement with its rows, and once they are asked for its copies, written out, so that later steps don't derive them again."""
-        out = Placement(self.graph, self.placed, self.n, None if self.home is None else cut(self.home), None if self.masters is None else cut(self.masters))
-        out.placed = cut(self.placed)  # distinct already
+        if self.kept:
+            return self
+        out = Placement(self.graph, cut(self.placed), self.n, None if self.home is None else cut(self.home), None if self.masters is None else cut(self.masters), distinct=True)
         out.kept = True
         return out
 
     def with_masters(self, masters: DataFrame) -> Placement:
-        return Placement(self.graph, self.placed, self.n, self.home, masters)
+        out = Placement(self.graph, self.placed, self.n, self.home, masters, distinct=True)
+        if self.kept and self.masters is None:  # only who is master changes: the copies that are written already are marked anew
+            out.masters, out.kept, out.unelected = cut(masters), True, self
+        return out
+
+    def _elected(self, copies: DataFrame) -> DataFrame:
+        """``copies`` with masters as chosen; the least fragment where the chosen one has no copy."""
+        per = Window.partitionBy("vid")
+        here = F.col("frag") == F.col("m")
+        chosen = F.when(F.col("m").isNull(), F.col("is_master")).when(F.max(here).over(per), here).otherwise(F.col("frag") == F.min("frag").over(per))
+        marked = copies.join(self.masters.select("vid", F.col("frag").alias("m")), "vid", "left").withColumn("is_master", chosen)
+        return marked.select(*copies.columns)
 
     @cached_property
     def copies(self) -> DataFrame:
@@ -58,11 +71,12 @@ class Placement:
         A copy is complete when all edges of its vertex are in its fragment. One complete copy (at home, else at the least fragment) is e-cut and
         the other copies are dummies; without a complete copy all are v-cut. An isolated vertex has one e-cut copy, at vid modulo n.
         """
+        if self.unelected is not None:
+            return cut(self._elected(self.unelected.copies))
         directed = self.graph.directed
         ends = lambda df, *keep: df.select(F.col("dst").alias("vid"), *keep, F.lit(1).alias("i"), F.lit(0).alias("o")).unionByName(df.select(F.col("src").alias("vid"), *keep, F.lit(0).alias("i"), F.lit(1).alias("o")))
         local = ends(self.placed, "frag").groupBy("vid", "frag").agg(F.sum("i").alias("li"), F.sum("o").alias("lo"))
-        total = ends(self.graph.edges).groupBy("vid").agg(F.sum("i").alias("gi"), F.sum("o").alias("go"))
-        sizes = self.graph.edges.agg(F.count("*").alias("e")).crossJoin(self.graph.vertices.agg(F.count("*").alias("v")))
+        total, sizes = self.graph.degrees, self.graph.sizes
         avg = F.coalesce(F.try_divide("e", "v"), F.lit(0.0))
         every = local.join(total, "vid")
         lone = self.graph.vertices.select("vid").join(total, "vid", "left_anti").select("vid", F.pmod("vid", F.lit(self.n)).cast("int").alias("frag"), *[F.lit(0).cast("long").alias(c) for c in ("li", "lo", "gi", "go")])
@@ -124,8 +138,14 @@ class Placement:
     def apply_edge_moves(self, moves: DataFrame) -> Placement:
         """Edge copies (src, dst, frag) go to ``to``, or are copied there where ``copy`` is true."""
         gone = moves.where(~F.col("copy")).select("src", "dst", "frag")
-        placed = self.placed.join(gone, ["src", "dst", "frag"], "left_anti").unionByName(moves.select("src", "dst", F.col("to").alias("frag")))
-        return Placement(self.graph, placed, self.n, self.home)
+        told = self.placed.withColumn("what", F.lit(1)).unionByName(gone.withColumn("what", F.lit(2))).unionByName(moves.select("src", "dst", F.col("to").alias("frag"), F.lit(4).alias("what")))
+        kept = told.groupBy("src", "dst", "frag").agg(F.bit_or("what").alias("what")).where("what = 1 or what >= 4")
+        return Placement(self.graph, kept, self.n, self.home, distinct=True)
+
+    def replace_edges(self, edge_home: DataFrame) -> Placement:
+        """All copies of the edges in ``edge_home`` (src, dst, frag) give way to those rows; homes stay."""
+        kept = self.placed.join(edge_home.select("src", "dst").distinct(), ["src", "dst"], "left_anti")
+        return Placement(self.graph, kept.unionByName(edge_home.select("src", "dst", F.col("frag").cast("int").alias("frag")).distinct()), self.n, self.home, distinct=True)
 
     def save(self, path: str) -> None:
         """frag=i folders of edges, homes, masters and a manifest: a fragment is read by partition pruning alone."""

@@ -305,10 +305,10 @@ def shatter(pl: Placement, model: CostModel, left: DataFrame, comp: list[float],
     if edge_mode == "override":
         # the other ends of edges that went elsewhere are complete nowhere now: their remaining edges need no copy at their own home
         loose = mine.where("not near").select(F.col("other").alias("vid")).distinct().join(hubs, "vid", "left_anti").join(home, "vid").withColumn("loose", F.lit(True))
-        plain = edges.join(out.select("src", "dst").distinct(), ["src", "dst"], "left_anti")
+        near = edges.join(loose.select(F.col("vid").alias("src"), F.col("loose").alias("ls")), "src", "left").join(loose.select(F.col("vid").alias("dst"), F.col("loose").alias("ld")), "dst", "left")
+        plain = near.where("ls or ld").join(out.select("src", "dst").distinct(), ["src", "dst"], "left_anti")
         ends = plain.join(home.toDF("src", "hs"), "src").join(home.toDF("dst", "hd"), "dst")
-        ends = ends.join(loose.select(F.col("vid").alias("src"), F.col("loose").alias("ls")), "src", "left").join(loose.select(F.col("vid").alias("dst"), F.col("loose").alias("ld")), "dst", "left")
-        tidy = ends.where("ls or ld").select("src", "dst", F.when(F.col("ls").isNull(), F.col("hs")).otherwise(F.col("hd")).alias("frag"))
+        tidy = ends.select("src", "dst", F.when(F.col("ls").isNull(), F.col("hs")).otherwise(F.col("hd")).alias("frag"))
         out = out.unionByName(tidy)
     return cut(out)
 
@@ -389,7 +389,8 @@ def refine_edge_cut(pl: Placement, model: CostModel, phases: tuple[str, ...] = P
         count = left.count()
         if count:
             edge_home = shatter(pl, model, left, comp, mode, edge_mode)
-            pl = Placement.from_homes(pl.graph, pl.home, pl.n, edge_home).cut()
+            # after relocation all edges are where the homes of their ends are, so only those that were dealt change
+            pl = (pl.replace_edges(edge_home) if "relocate" in phases else Placement.from_homes(pl.graph, pl.home, pl.n, edge_home)).cut()
         states.append(pl)
         report.add(pl, model, "shatter", count, 1 if count else 0, began)
     if "elect" in phases:

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -29,6 +30,7 @@ class PropertyGraph:
     vertices: DataFrame
     edges: DataFrame
     directed: bool = True
+    kept: bool = False
 
     @staticmethod
     def of(edges: DataFrame, directed: bool = True, vertices: DataFrame | None = None, vtype: str = "vertex") -> PropertyGraph:
@@ -48,7 +50,20 @@ class PropertyGraph:
         return self.edges.unionByName(self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "weight"))
 
     def cut(self) -> PropertyGraph:
-        return PropertyGraph(cut(self.vertices), cut(self.edges), self.directed)
+        return self if self.kept else PropertyGraph(cut(self.vertices), cut(self.edges), self.directed, True)
+
+    @cached_property
+    def degrees(self) -> DataFrame:
+        """vid, gi, go: in- and out-degrees of the vertices that have edges. They don't depend on a placement, so a written graph has them written once."""
+        ends = self.edges.select(F.col("dst").alias("vid"), F.lit(1).alias("i"), F.lit(0).alias("o")).unionByName(self.edges.select(F.col("src").alias("vid"), F.lit(0).alias("i"), F.lit(1).alias("o")))
+        out = ends.groupBy("vid").agg(F.sum("i").alias("gi"), F.sum("o").alias("go"))
+        return cut(out) if self.kept else out
+
+    @cached_property
+    def sizes(self) -> DataFrame:
+        """One row: e edges, v vertices."""
+        out = self.edges.agg(F.count("*").alias("e")).crossJoin(self.vertices.agg(F.count("*").alias("v")))
+        return cut(out) if self.kept else out
 
     def register(self, name: str) -> None:
         """Temporary views name_vertices and name_edges."""
@@ -120,9 +135,10 @@ def bigram(spark: SparkSession, d: str) -> PropertyGraph:
     words = _read(spark, d, "documents").where("text is not null").select(F.split("text", " ").alias("w"))
     pairs = cut(words.select(F.explode(F.arrays_zip(F.col("w").alias("a"), F.slice("w", 2, F.size("w")).alias("b"))).alias("p")).select("p.a", "p.b").where("a <> ''").distinct())
     ids = encode_vertices(pairs.select(F.col("a").alias("k")), "k")
-    edges = pairs.where("b <> '' and a <> b").join(ids.toDF("a", "src"), "a").join(ids.toDF("b", "dst"), "b").select("src", "dst", F.lit(1.0).alias("weight"))
-    ends = edges.select(F.explode(F.array("src", "dst")).alias("vid")).distinct()
-    return PropertyGraph(ids.join(ends, "vid").select("vid", F.lit("word").alias("vtype"), "key"), edges, True)
+    kept = pairs.where("b <> '' and a <> b")
+    edges = kept.join(ids.toDF("a", "src"), "a").join(ids.toDF("b", "dst"), "b").select("src", "dst", F.lit(1.0).alias("weight"))
+    ends = kept.select(F.explode(F.array("a", "b")).alias("key")).distinct()
+    return PropertyGraph(ids.join(ends, "key", "left_semi").select("vid", F.lit("word").alias("vtype"), "key"), edges, True)
 
 
 def nav(spark: SparkSession, d: str) -> PropertyGraph:
