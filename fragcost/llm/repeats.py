@@ -29,10 +29,11 @@ from pyspark.sql import functions as F
 from ..lineage import cut
 from .keyfilter import key_bits, likely
 from .rowids import ROW, apart, own_ids
-from .textkernel import SLICE, buffers, mix, powers, small
+from .textkernel import SLICE, buffers, mix, powers, small, trim
 
 GRAM = 32
 FLUSH = 1_500_000
+ROWS = 1 << 17
 
 
 def longest_previous_factor(data: bytes) -> np.ndarray:
@@ -153,20 +154,26 @@ def _anchors(width: int):
         count = 0
 
         def flush():
-            doc, lo, hi, at, bucket, frame = (np.concatenate(x) for x in zip(*held, strict=True))
-            order = np.lexsort((lo, doc, frame, bucket))
-            again = np.concatenate([[False], (bucket[order][1:] == bucket[order][:-1]) & (frame[order][1:] == frame[order][:-1])])
-            # a repeated row of the same document and place is not earlier than itself
-            same = np.concatenate([[False], again[1:] & (doc[order][1:] == doc[order][:-1]) & (lo[order][1:] == lo[order][:-1])])
-            first = ~again
-            lead = np.maximum.accumulate(np.where(first, np.arange(len(order)), 0))
-            alike = same & (doc[order] == doc[order][lead]) & (lo[order] == lo[order][lead])
-            go, stay = order[again & ~alike], order[first]
-            d, a, b = _merge(doc[go], lo[go], hi[go] + width)
+            parts = list(zip(*held, strict=True))
             held.clear()
+            bucket, frame, doc, place = (np.concatenate(parts.pop(0)) for _ in range(4))
+            order = np.lexsort((place, doc, frame, bucket))
+            for x in (bucket, frame, doc, place):
+                x[:] = x[order]
+            del order
+            again = np.concatenate([[False], (bucket[1:] == bucket[:-1]) & (frame[1:] == frame[:-1])])
+            lead = np.maximum.accumulate(np.where(again, 0, np.arange(len(again))))
+            # a repeated row of the same document and place is not earlier than itself
+            go = np.flatnonzero(again & ~((doc == doc[lead]) & (place >> 16 == place[lead] >> 16)))
+            del lead
+            lo = place[go] >> 16
+            d, a, b = _merge(doc[go], lo, lo + (place[go] & 255) + width)
             if len(d):
                 yield _row(_spread(d ^ a), b, d, -1 - a)
-            yield _row(bucket[stay], frame[stay], doc[stay], lo[stay] << 16 | (at[stay] - lo[stay]) << 8 | (hi[stay] - lo[stay]))
+            stay = np.flatnonzero(~again)
+            for i in range(0, len(stay), ROWS):
+                some = stay[i: i + ROWS]
+                yield _row(bucket[some], frame[some], doc[some], place[some])
 
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False)
@@ -176,13 +183,14 @@ def _anchors(width: int):
                     continue
                 lo, hi, at, bucket, frame = got
                 move = base[lo] - shift
-                held.append((ids[doc[lo]], lo - move, hi - move, at - move, bucket, frame))
+                held.append((bucket, frame, ids[doc[lo]], (lo - move) << 16 | (at - lo) << 8 | (hi - lo)))
                 count += len(lo)
                 if count >= FLUSH:
                     yield from flush()
                     count = 0
         if held:
             yield from flush()
+        trim()
 
     return run
 
