@@ -46,3 +46,25 @@ def test_triangle_supersteps_count_wedges_and_write_none(spark, skewed, make, mo
     n, m = sum(shipped.values()), sum(probes.values())
     assert (run.messages, run.bytes) == (n + m, 8 * n + 16 * m) and m > 100
     assert {r.vid: r.ids for r in run.sent.collect()} == {v: shipped.get(v, 0) + probes.get(v, 0) for v in {*shipped, *probes}}
+
+
+def test_hubs_are_dealt_batch_by_batch(spark, skewed, monkeypatch):
+    """The fold over hubs holds one batch of them: the same edges under any size of batches, by quotas in candidate order."""
+    from fragcost.functions.cost import PRESETS
+    from fragcost.operators import refine as R
+
+    key, seen = "spark.sql.execution.arrow.maxRecordsPerBatch", []
+    for size in ("10000", "3"):
+        before = spark.conf.get(key)
+        spark.conf.set(key, size)
+        pl = B.edge_cut_hash(skewed, 4).cut()
+        comp, _ = R.cost_vector(pl, PRESETS["cn"])
+        left = R.cut(R.candidates(pl, PRESETS["cn"], R.budget(comp) / 4, comp))
+        assert left.count() > 6
+        seen.append(sorted(tuple(r) for r in R.shatter(pl, PRESETS["cn"], left, comp).collect()))
+        spark.conf.set(key, before)
+    assert seen[0] == seen[1] and len({f for _, _, f in seen[0]}) == 4
+    plans = []
+    monkeypatch.setattr(R, "cut", lambda df, cut=R.cut: (plans.append(df._jdf.queryExecution().executedPlan().toString()), cut(df))[1])
+    R.shatter(pl, PRESETS["cn"], left, comp)
+    assert not any("FlatMapGroups" in p for p in plans)
