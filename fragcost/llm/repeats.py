@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..lineage import cut
+from ..lineage import arrow_bytes, cut
 from .keyfilter import key_bits, likely
 from .rowids import ROW, apart, own_ids
 from .textkernel import SLICE, buffers, mix, powers, small, trim
@@ -305,7 +305,8 @@ def repeated_spans(docs: DataFrame, width: int = 100) -> DataFrame:
     keyed = docs.select(F.col(ROW).alias("doc"), "text")
     row = "bucket long, frame long, doc long, place long"
     found = keyed.mapInArrow(_anchors(width), row).repartition("bucket").sortWithinPartitions("bucket")
-    settled = cut(found.mapInArrow(_settle(width), row))
+    with arrow_bytes(docs.sparkSession):
+        settled = cut(found.mapInArrow(_settle(width), row))
     spans = settled.where("place < 0").select("doc", (-1 - F.col("place")).alias("lo"), F.col("frame").alias("hi"))
     open_ = settled.where("place >= 0").groupBy("doc").agg(F.collect_list(F.struct("bucket", "place")).alias("open"))
     sought = likely(keyed, "doc", key_bits(settled.where("place >= 0"), "doc"))
