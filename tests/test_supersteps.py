@@ -68,3 +68,37 @@ def test_hubs_are_dealt_batch_by_batch(spark, skewed, monkeypatch):
     monkeypatch.setattr(R, "cut", lambda df, cut=R.cut: (plans.append(df._jdf.queryExecution().executedPlan().toString()), cut(df))[1])
     R.shatter(pl, PRESETS["cn"], left, comp)
     assert not any("FlatMapGroups" in p for p in plans)
+
+
+def test_missing_work_is_all_edges_less_those_held(spark):
+    """Sums for each vertex and copy; no row for each edge and fragment that lacks it."""
+    from fragcost.operators.placement import Placement
+    from fragcost.operators.refine import missing_work
+    from fragcost.sources.graphs import PropertyGraph
+
+    edges = [(a, b, float(a * b % 7 + 1)) for a in range(12) for b in range(12) if a < b and (a * 5 + b) % 3]
+    placed = [(a, b, (a + b * 3) % 4) for a, b, _ in edges] + [(a, b, (a + b * 3 + 1) % 4) for a, b, _ in edges[::5]]
+    graph = PropertyGraph.of(spark.createDataFrame(edges, "src long, dst long, weight double"))
+    pl = Placement(graph, spark.createDataFrame(placed, "src long, dst long, frag int"), 4)
+    vcut = pl.copies.where("role = 'v_cut' and frag < 3").select("vid", "frag")
+    got = {(r.vid, r.frag): (r.w, r.m) for r in missing_work(pl, graph.edges, vcut).collect()}
+    want = {}
+    for r in vcut.collect():
+        lack = [w for a, b, w in edges if r.vid in (a, b) and (a, b, r.frag) not in placed]
+        want[r.vid, r.frag] = sum(lack), len(lack)
+    assert got == want and len(want) > 10
+
+
+def test_copies_deal_rows_by_vertex_once(spark):
+    """An isolated vertex has its one copy."""
+    from fragcost.operators.placement import Placement
+    from fragcost.sources.graphs import PropertyGraph
+
+    edges = spark.range(400).selectExpr("id % 20 as src", "id % 33 + 7 as dst")
+    graph = PropertyGraph.of(edges, vertices=spark.range(50).selectExpr("id as vid", "'v' as vtype", "string(id) as key")).cut()
+    assert sorted(r.vid for r in graph.whole.where("gi is null").collect()) == list(range(40, 50))
+    pl = Placement(graph, graph.edges.selectExpr("src", "dst", "int(src % 3) as frag"), 3, distinct=True)
+    lone = pl.copies.where("vid >= 40").collect()
+    assert len(lone) == 10 and all(r.role == "e_cut" and r.frag == r.vid % 3 and r.is_master and not r.is_border and r.d_in == r.d_out == 0 for r in lone)
+    plan = pl.copies._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[0]
+    assert plan.count("Exchange hashpartitioning") <= 3  # sums of ends, then both sides of one join
