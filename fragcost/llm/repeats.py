@@ -23,6 +23,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -34,6 +35,8 @@ from .textkernel import SLICE, buffers, mix, powers, small, trim
 GRAM = 32
 FLUSH = 1_500_000
 ROWS = 1 << 17
+#: Starts whose ``width``-byte heads are sorted together, if no single bucket has more.
+STARTS = 1 << 16
 
 
 def longest_previous_factor(data: bytes) -> np.ndarray:
@@ -264,34 +267,60 @@ def lpf_of_suffixes(order: np.ndarray, common: np.ndarray, least: int) -> np.nda
     return out
 
 
+def _pieces(bucket: np.ndarray, starts: np.ndarray):
+    """Slices (lo, hi) of whole buckets with at most ``STARTS`` starts together, or one bucket."""
+    edge = np.append(np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])), len(bucket))
+    total = np.concatenate([[0], np.cumsum(starts)])[edge]
+    i = 0
+    while i < len(edge) - 1:
+        j = max(i + 1, int(np.searchsorted(total, total[i] + STARTS, "right")) - 1)
+        yield int(edge[i]), int(edge[j])
+        i = j
+
+
+def _head_ranks(data: np.ndarray, at: np.ndarray, width: int) -> np.ndarray:
+    """Ranks of the ``width``-byte strings at places ``at`` of ``data`` in byte order (width >= 8), by ranks of strings of 8, 16, 32, ... bytes at all places."""
+    eight = np.lib.stride_tricks.sliding_window_view(np.concatenate([data, np.zeros(7, np.uint8)]), 8)
+    rank, done = np.unique(np.ascontiguousarray(eight).view(">u8").ravel().astype(np.uint64), return_inverse=True)[1].ravel(), 8
+    while 2 * done < width:
+        pairs = rank[:-done] * len(data) + rank[done:]
+        # strings that would end beyond the data are not asked for
+        rank, done = np.append(np.unique(pairs, return_inverse=True)[1].ravel(), np.zeros(done, np.int64)), 2 * done
+    return np.unique(rank[at] * len(data) + rank[at + width - done], return_inverse=True)[1].ravel()
+
+
+def _bucket_spans(doc: np.ndarray, lo: np.ndarray, column: pa.Array, width: int):
+    """(doc, lo, hi) of the repeats among the frames of whole buckets, ordered by (bucket, doc, lo)."""
+    data, off = buffers(column)
+    n = np.diff(off) - width + 1
+    src = np.repeat(np.arange(len(n)), n)
+    start = np.arange(len(src)) - np.repeat(np.cumsum(n) - n, n)
+    head = _head_ranks(np.ascontiguousarray(data), off[:-1][src] + start, width)
+    # positions ascend with (document, start): frames come in that order; a repeated row's frame has the position of the first one
+    place = lo[src] + start
+    pos = np.unique(np.unique(doc, return_inverse=True)[1].ravel()[src] * (int(place.max()) + 1) + place, return_inverse=True)[1].ravel()
+    order = np.lexsort((pos, head))
+    common = np.concatenate([[0], np.where(np.diff(head[order]) == 0, width, 0)])
+    # of rows at one position, which repeat a row, only the first counts
+    first = np.concatenate([[True], pos[order][1:] != pos[order][:-1]])
+    kept = np.flatnonzero(first)
+    joint = np.minimum.reduceat(common, kept) if len(kept) else common
+    _, dense = np.unique(pos[order[kept]], return_inverse=True)
+    lpf = lpf_of_suffixes(dense, joint, width)
+    hit = order[kept][lpf[dense] >= width]
+    return _merge(doc[src[hit]], place[hit], place[hit] + width)
+
+
 def _bucket_lpf(width: int):
     def run(batches):
         for t in _whole_groups(batches):
-            data, off = buffers(t.column("bytes"))
-            size = np.diff(off)
-            doc, lo = t.column("doc").to_numpy(), t.column("lo").to_numpy()
-            data = np.ascontiguousarray(data)
-            n = size - width + 1
-            src = np.repeat(np.arange(len(n)), n)
-            start = np.arange(len(src)) - np.repeat(np.cumsum(n) - n, n)
-            heads = np.ones((len(src), width + 1), np.uint8)  # the last byte keeps zero bytes before it from being cut
-            heads[:, :width] = np.lib.stride_tricks.sliding_window_view(data, width)[off[:-1][src] + start]
-            # positions ascend with (document, start): frames come in that order; a repeated row's frame has the position of the first one
-            place = lo[src] + start
-            _, pos = np.unique(np.stack([doc[src], place], 1), axis=0, return_inverse=True)
-            order = np.lexsort((pos.ravel(), np.unique(heads.view(f"S{width + 1}").ravel(), return_inverse=True)[1].ravel()))
-            ranked = heads[order]
-            common = np.concatenate([[0], np.where((ranked[1:] == ranked[:-1]).all(axis=1), width, 0)])
-            # of rows at one position, which repeat a row, only the first counts
-            first = np.concatenate([[True], (pos.ravel()[order][1:] != pos.ravel()[order][:-1])])
-            kept = np.flatnonzero(first)
-            joint = np.minimum.reduceat(common, kept) if len(kept) else common
-            _, dense = np.unique(pos.ravel()[order[kept]], return_inverse=True)
-            lpf = lpf_of_suffixes(dense, joint, width)
-            hit = order[kept][lpf[dense] >= width]
-            d, a, z = _merge(doc[src[hit]], place[hit], place[hit] + width)
-            if len(d):
-                yield pa.RecordBatch.from_arrays([pa.array(d), pa.array(a), pa.array(z)], ["doc", "lo", "hi"])
+            bucket, doc, lo = (t.column(c).to_numpy() for c in ("bucket", "doc", "lo"))
+            column = t.column("bytes").combine_chunks()
+            for i, j in _pieces(bucket, pc.binary_length(column).to_numpy().astype(np.int64) - width + 1):
+                d, a, z = _bucket_spans(doc[i:j], lo[i:j], column[i:j], width)
+                if len(d):
+                    yield pa.RecordBatch.from_arrays([pa.array(d), pa.array(a), pa.array(z)], ["doc", "lo", "hi"])
+        trim()
 
     return run
 
