@@ -102,3 +102,20 @@ def test_copies_deal_rows_by_vertex_once(spark):
     assert len(lone) == 10 and all(r.role == "e_cut" and r.frag == r.vid % 3 and r.is_master and not r.is_border and r.d_in == r.d_out == 0 for r in lone)
     plan = pl.copies._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[0]
     assert plan.count("Exchange hashpartitioning") <= 3  # sums of ends, then both sides of one join
+
+
+def test_a_written_placement_takes_little_disk(spark):
+    """Edges, edge copies and vertex copies of a written placement lie in compressed tables, not in rows of a checkpoint."""
+    from pathlib import Path
+
+    from fragcost.lineage import ensure_checkpoint_dir
+
+    folder = Path(ensure_checkpoint_dir(spark).removeprefix("file:"))
+    size = lambda: sum(f.stat().st_size for f in folder.rglob("*") if f.is_file())
+    edges = spark.range(20_000).selectExpr("id as src", "(id * 7 + 1) % 20000 as dst")
+    vertices = spark.range(20_000).selectExpr("id as vid")
+    before = size()
+    pl = B.edge_cut_hash(PropertyGraph(vertices, edges, True).cut(), 4).cut()
+    copies, placed = pl.copies.count(), pl.placed.count()
+    assert pl.uncovered().count() == 0 and placed >= 20_000 and copies >= 20_000
+    assert size() - before < 20 * (placed + copies)
