@@ -36,6 +36,19 @@ def test_pairs(spark, skewed, blocked):
     assert "Join" not in plan(got)  # no pair is made before it is counted
 
 
+def test_pairs_in_excess_are_found_in_the_blocks(spark, skewed, blocked):
+    near = lambda rows: Counter(p for b in {b for _, b in rows} for p in combinations(sorted(a for a, c in rows if c == b), 2))
+    less, more = skewed[::2] + [(70, 1), (71, 1)], [e for i, e in enumerate(skewed) if i % 5]
+    have, whole = near(less), near(more)
+    df = lambda rows: spark.createDataFrame(rows, "src long, dst long")
+    got = blocks.pair_excess(df(less), df(more))
+    want = {(*p, n, whole.get(p)) for p, n in have.items() if n > whole[p]}
+    assert {tuple(r) for r in got.collect()} == want and any(w is None for *_, w in want) and any(w for *_, w in want)
+    check = P.check_monotone(P.common_neighbors, df(skewed), ["u", "v"], "cn")
+    assert check.count() == 0 and check.columns == ["u", "v", "cn", "_whole"] and "Join" not in plan(check)  # pairs are not shuffled to be compared
+    assert blocks.pair_excess(df(less), df(more).limit(0)).count() == len(have) and blocks.pair_excess(df(less).limit(0), df(more)).count() == 0
+
+
 def test_triangles(spark, skewed, blocked):
     df = spark.createDataFrame(skewed, "src long, dst long")
     near = {}
