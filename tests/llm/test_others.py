@@ -62,6 +62,25 @@ def test_near_duplicates(spark, rows):
     assert vectors.near_duplicates(spark.createDataFrame([], ROW)).count() == 0
 
 
+def test_near_duplicates_write_each_vector_a_few_times(spark):
+    from pathlib import Path
+
+    from fragcost.lineage import ensure_checkpoint_dir
+
+    rnd = np.random.default_rng(5)
+    x = rnd.normal(size=(2400, 64)).astype(np.float32)
+    x = np.concatenate([x, x[:600] + rnd.normal(scale=0.2, size=(600, 64)).astype(np.float32)])
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    folder = Path(ensure_checkpoint_dir(spark).removeprefix("file:"))
+    written = lambda: {f: f.stat().st_size for f in folder.rglob("*") if f.is_file()}
+    before = written()
+    got = {r.vec_id: r.n_links for r in vectors.near_duplicates(df, per_cell=30, block=64, round_bytes=200_000).collect()}  # four rounds
+    assert sum(n for f, n in written().items() if f not in before) < 4 * x.nbytes
+    u = x.astype(float) / np.linalg.norm(x.astype(float), axis=1)[:, None]
+    want = (u @ u.T >= 0.95).sum(1) - 1
+    assert [got[i] for i in range(len(x))] == want.tolist() and 400 < want.sum()
+
+
 def test_multi_sequence_is_in_order():
     rnd = np.random.default_rng(1)
     a, b = rnd.random(9), rnd.random(7)
